@@ -40,12 +40,37 @@ def op4_decontamination(spark, sf_dir):
     return contamination_report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op5_quotation_linking(spark, sf_dir):
+    from setdist.llm.quotation import message_digests
+
+    return message_digests(table(spark, sf_dir, "conversations"))
+
+
+def op6_sharding(spark, sf_dir):
+    from setdist.llm.sharding import place
+
+    return place(table(spark, sf_dir, "documents"))
+
+
+def op7_quality(spark, sf_dir):
+    from setdist.llm.quality import learn, scored
+
+    docs = table(spark, sf_dir, "documents")
+    return scored(docs, learn(docs, table(spark, sf_dir, "labels")))
+
+
 def op8_language_id(spark, sf_dir):
     from setdist.llm.langid import predictions
 
     return predictions(spark, table(spark, sf_dir, "documents"))
 
 
+def op9_pii(spark, sf_dir):
+    from setdist.llm.pii import find
+
+    return find(table(spark, sf_dir, "documents"))
+
+
 def op10_simhash(spark, sf_dir):
     from setdist.llm.simhash import near_duplicates
 
@@ -53,7 +78,7 @@ def op10_simhash(spark, sf_dir):
 
 
 def queries():
-    return {f.__name__: f for f in (op1_exact_dedup, op2_token_output, op3_byte_bpe, op4_decontamination, op8_language_id, op10_simhash)}
+    return {f.__name__: f for f in (op1_exact_dedup, op2_token_output, op3_byte_bpe, op4_decontamination, op5_quotation_linking, op6_sharding, op7_quality, op8_language_id, op9_pii, op10_simhash)}
 
 
 _OP1 = """
@@ -93,4 +118,6 @@ FROM dw LEFT JOIN hit USING (doc_id) LEFT JOIN items USING (doc_id) LEFT JOIN ru
 
 
 def oracle_sql():
-    return {"op1_exact_dedup": _OP1, "op4_decontamination": _OP4}
+    from setdist.llm.quotation import SQL
+
+    return {"op5_quotation_linking": SQL, "op1_exact_dedup": _OP1, "op4_decontamination": _OP4}
