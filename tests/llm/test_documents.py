@@ -1,0 +1,333 @@
+"""Operators on documents against plain brute force, on odd rows as well as on the given tables."""
+
+import hashlib
+import random
+import re
+import zlib
+from collections import Counter, defaultdict
+
+import numpy as np
+import pytest
+from pyspark.sql import functions as F
+
+SCHEMA = "doc_id long, text string, lang string, source string, n_chars long, h string, n long, salt int, keep_id long, piece long"
+
+
+def frame(spark, rows):
+    """Documents with extra columns whose names clash with the operators' own."""
+    return spark.createDataFrame([(i, t, "xx", "s", len(t or ""), "h", 1, 2, 3, 4) for i, t in rows], SCHEMA)
+
+
+ODD = [(1, None), (2, ""), (3, "a"), (4, "a"), (None, "a"), (5, "b" * 70_000), (6, "b" * 70_000), (7, " \t\n"), (8, "Ünïcode ÀÉ 漢字 😀 text"), (8, "Ünïcode ÀÉ 漢字 😀 text"), (9, "x y z " * 4000), (10, "<|endoftext|> 'S it's a b\x1cc"), (11, None)]
+
+
+def documents(spark, sf_dir):
+    return [(r["doc_id"], r["text"]) for r in spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text").collect()]
+
+
+@pytest.mark.parametrize("keep", ["min", "max"])
+@pytest.mark.parametrize("weak", [False, True])
+def test_exact_duplicates(spark, keep, weak):
+    from setdist.llm.exact_dedup import content_hash, exact_duplicates
+
+    rows = ODD + [(100 + i, f"text {i % 7}") for i in range(40)] + [(500 + i, "hot") for i in range(1500)]
+    digest = (lambda t: F.substring(F.md5(t.cast("binary")), 1, 1)) if weak else content_hash
+    got = exact_duplicates(frame(spark, rows), keep, digest).collect()
+    groups = defaultdict(list)
+    for i, t in rows:
+        groups[t or ""].append(i)
+    pick = min if keep == "min" else max
+    want = Counter()
+    for i, t in rows:
+        ids = [x for x in groups[t or ""] if x is not None]
+        best = pick(ids) if ids else None
+        want[i, best, len(groups[t or ""]), i == best, hashlib.sha256((t or "").encode()).hexdigest()] += 1
+    assert Counter(tuple(r) for r in got) == want
+    assert exact_duplicates(frame(spark, [])).collect() == []
+
+
+def test_exact_stage_keeps_columns_and_one_of_each(spark):
+    from setdist.llm.exact_dedup import without_exact_duplicates
+
+    kept = without_exact_duplicates(frame(spark, [(1, "a"), (2, "a"), (3, None), (4, ""), (5, "c")]))
+    assert sorted(r["doc_id"] for r in kept.collect()) == [1, 3, 5] and kept.columns == SCHEMA_NAMES
+
+
+SCHEMA_NAMES = [x.split()[0] for x in SCHEMA.split(", ")]
+
+
+@pytest.mark.parametrize("n", [0, 1, 7, 5000, 70_001])
+def test_rans_round_trip_marks_and_checksums(n):
+    from setdist.llm import rans
+
+    pick = np.random.default_rng(n)
+    ids = np.minimum(pick.geometric(0.01, n), 60_000).astype(np.uint32)
+    found, counts = np.unique(ids, return_counts=True)
+    table = rans.Table(found, counts)
+    block = rans.encode(ids, table, lanes=64, every=16)
+    assert np.array_equal(rans.decode(block, table), ids)
+    if n > 3000:
+        assert np.array_equal(rans.decode(block, table, first_mark=2), ids[2 * 16 * 64 :])
+        entropy = -(counts / n * np.log2(counts / n)).sum() * n / 8
+        assert len(block) < entropy * 1.05 + 60_000
+    if n:
+        with pytest.raises(ValueError):
+            rans.decode(block[:-1] + bytes([block[-1] ^ 1]), table)
+        with pytest.raises(ValueError):
+            rans.encode(np.array([65_000], np.uint32), table)
+
+
+def test_token_files_hold_what_the_library_says(spark, sf_dir, tmp_path):
+    from setdist import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    from setdist.llm.token_output import read_tokens, write_tokens
+
+    library = Tokenizer.from_file(_tokenizer_assets.path("word_bpe_49k.json"))
+    library.encode_special_tokens = True
+    rows = [(i, t) for i, t in ODD if i is not None] + [(1000 + i, t) for i, t in documents(spark, sf_dir)]
+    write_tokens(frame(spark, rows), _tokenizer_assets.path("word_bpe_49k.json"), 2, f"file://{tmp_path}/t", block_ids=2000)
+    got = sorted(tuple(r) for r in read_tokens(spark, f"file://{tmp_path}/t", digests=True).collect())
+    want, start = [], 0
+    for i, t in sorted(rows, key=lambda r: r[0]):
+        ids = [*library.encode(t or "", add_special_tokens=False).ids, 2]
+        want.append((i, start, len(ids), zlib.crc32(np.array(ids, "<u4").tobytes())))
+        start += len(ids)
+    assert got == want
+    first = read_tokens(spark, f"file://{tmp_path}/t").filter("doc_id = 3").first()
+    assert np.frombuffer(first["ids"], "<u4")[-1] == 2
+    write_tokens(frame(spark, []), _tokenizer_assets.path("word_bpe_49k.json"), 2, f"file://{tmp_path}/e")
+    assert read_tokens(spark, f"file://{tmp_path}/e").collect() == []
+
+
+def test_byte_bpe(spark, sf_dir, monkeypatch):
+    from setdist import _tokenizer_assets
+
+    from setdist.llm import byte_bpe
+
+    path, pattern = _tokenizer_assets.path("byte_bpe_multi_50k.tiktoken"), _tokenizer_assets.PATTERN
+    enc, _ = byte_bpe.encoding(path, pattern)
+    rows = ODD + documents(spark, sf_dir)
+    got = Counter(tuple(r) for r in byte_bpe.encode_documents(frame(spark, rows), path, pattern).collect())
+    want = Counter()
+    for i, t in rows:
+        ids = enc.encode_ordinary(t or "")
+        want[i, len(ids), hashlib.sha256(",".join(map(str, ids)).encode()).hexdigest(), hashlib.sha256((t or "").encode()).hexdigest()] += 1
+    assert got == want
+    back = byte_bpe.decode_documents(byte_bpe.encode_documents(frame(spark, ODD), path, pattern, with_ids=True), path, pattern)
+    assert Counter((r["doc_id"], bytes(r["bytes"]).decode()) for r in back.collect()) == Counter((i, t or "") for i, t in ODD)
+    pick = random.Random(3)
+    for _ in range(300):
+        text = "".join(pick.choice("ab1.' \n\t é漢s") for _ in range(pick.randint(0, 60)))
+        assert [i for p in byte_bpe.pieces(text, 7) for i in enc.encode_ordinary(p)] == enc.encode_ordinary(text)
+
+
+def windows_by_brute_force(docs, items, window=10):
+    word = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
+    fold = lambda t: word.findall("".join(c.lower() if "A" <= c <= "Z" else c for c in t or ""))
+    wins = [(str(k), tuple(w[i : i + window])) for k, t in items if k is not None and (w := fold(t)) for i in range(max(1, len(w) - window + 1))]
+    out = []
+    for i, t in docs:
+        w, hit, found = fold(t), set(), set()
+        for k, win in wins:
+            for a in range(len(w) - len(win) + 1):
+                if tuple(w[a : a + len(win)]) == win:
+                    hit.update(range(a, a + len(win)))
+                    found.add(k)
+        out.append((i, len(w), len(hit), len(found), hashlib.sha256(",".join(sorted(found)).encode()).hexdigest(), bool(hit)))
+    return sorted(out, key=str)
+
+
+@pytest.mark.parametrize("at_once", [2_000_000, 12])
+def test_decontamination(spark, at_once):
+    from setdist.llm import decontaminate as d
+
+    pick = random.Random(5)
+    text = lambda n, k: " ".join(pick.choice(["Aé", "b", "C2", "d-d", "e,"][:k]) for _ in range(n))
+    items = [(i, text(pick.choice([3, 9, 10, 11, 14, 25]), 2)) for i in range(12)] + [(3, "b b b"), (50, None), (51, "..."), (None, "b Aé b"), (10, "zz")]
+    docs = ODD + [(100 + i, text(pick.randint(0, 60), 4)) for i in range(60)]
+    bench = spark.createDataFrame(items, "item_id long, text string")
+    found = d.find_contamination(frame(spark, docs).select("doc_id", "text"), bench, words_at_once=at_once).collect()
+    want = windows_by_brute_force(docs, items)
+    got = sorted(((r["doc_id"], r["_n_words"], sum(b - a for a, b in zip(r["_ranges"][::2], r["_ranges"][1::2], strict=True)), len(r["_items"]), hashlib.sha256(",".join(r["_items"]).encode()).hexdigest(), bool(r["_ranges"])) for r in found), key=str)
+    assert got == want
+    report = d.contamination_report(frame(spark, docs), bench).drop("longest_hit").collect()
+    assert sorted((tuple(r) for r in report), key=str) == want
+    clean = d.contamination_report(frame(spark, docs), spark.createDataFrame([], "item_id long, text string")).collect()
+    assert len(clean) == len(docs) and not any(r["contaminated"] for r in clean)
+
+
+def test_longest_lengths():
+    from setdist.llm.decontaminate import Automaton
+
+    pick = random.Random(9)
+    items = [(str(i), [pick.choice([b"a", b"b", b"c"]) for _ in range(pick.randint(1, 20))]) for i in range(15)]
+    runs = {tuple(w[i:j]) for _, w in items for i in range(len(w)) for j in range(i + 1, len(w) + 1)}
+    automaton = Automaton(items, 4)
+    for _ in range(50):
+        words = [pick.choice([b"a", b"b", b"c", b"z"]) for _ in range(30)]
+        want = [max([n for n in range(i + 1) if tuple(words[i - n : i]) in runs or n == 0]) for i in range(1, len(words) + 1)]
+        assert automaton.lengths(words) == want
+
+
+def test_spans_are_cut_and_clean_texts_stay(spark):
+    from setdist.llm.decontaminate import without_contamination
+
+    passage = "one two three four five six seven eight nine ten eleven"
+    docs = frame(spark, [(1, f"Before this, {passage.upper()}; after that comes quite a lot of other text, é."), (2, "clean  text,\n kept"), (3, passage), (4, None)])
+    got = {r["doc_id"]: r for r in without_contamination(docs, spark.createDataFrame([(1, passage)], "item_id long, text string")).collect()}
+    assert got[1]["text"] == "Before this, ; after that comes quite a lot of other text, é." and got[1]["n_chars"] == len(got[1]["text"])
+    assert got[2]["text"] == "clean  text,\n kept" and 3 not in got and got[4]["text"] is None
+
+
+def test_sharding(spark, sf_dir):
+    from setdist.llm.sharding import place
+
+    for rows in (ODD + [(100 + i, t) for i, t in documents(spark, sf_dir)] + [(5000 + i, "hot copy") for i in range(300)], ODD[:3], []):
+        got = place(frame(spark, rows), 24).collect()
+        assert Counter(r["doc_id"] for r in got) == Counter(i for i, _ in rows)
+        by = defaultdict(list)
+        for r in got:
+            by[r["shard"]].append(r["slot"])
+        assert all(sorted(x) == list(range(len(x))) for x in by.values()) and set(by) <= set(range(24))
+        sizes = [len(by.get(s, [])) for s in range(24)]
+        assert max(sizes) - min(sizes) <= 1
+        assert Counter((r["doc_id"], r["size"], r["text_crc32"]) for r in got) == Counter((i, len((t or "").encode()) + 8, zlib.crc32((t or "").encode())) for i, t in rows)
+        groups, spread = Counter(t or "" for _, t in rows), defaultdict(set)
+        text = dict(rows)
+        for r in got:
+            spread[text[r["doc_id"]] or ""].add(r["shard"])
+        if len(rows) > 100:
+            linked = [t for t, n in groups.items() if 1 < n <= 4]
+            assert sum(len(spread[t]) > 1 for t in linked) <= 0.1 * len(linked) + 1
+
+
+def test_quality_learns_from_its_part_and_scores_all(spark):
+    from setdist.llm.quality import NAMES, RuleEnsemble, learn, scored, statistics
+
+    sf = "/root/testdata/sf0.1"
+    docs, labels = spark.read.parquet(f"{sf}/documents.parquet"), spark.read.parquet(f"{sf}/labels.parquet")
+    model = learn(docs, labels)
+    got = scored(docs, model).join(labels, "doc_id").filter("held_out").select("quality", "predicted", "score").collect()
+    bad = [r for r in got if r["quality"] == 0]
+    assert len(got) > 500 and np.mean([r["quality"] == r["predicted"] for r in got]) > 0.93
+    assert np.mean([r["predicted"] == 0 for r in bad]) > 0.6
+    odd = scored(frame(spark, ODD), model).collect()
+    assert len(odd) == len(ODD) and all(0 <= r["score"] <= 1 for r in odd)
+    few = frame(spark, ODD).select(statistics(F.coalesce("text", F.lit(""))).alias("s")).select("s.*").toPandas()[list(NAMES)].to_numpy(float)
+    assert np.allclose(model.score(few), [r["score"] for r in odd])
+    empty = RuleEnsemble(np.zeros((0, len(NAMES))), np.zeros(0))
+    assert scored(frame(spark, [(1, None)]), empty).first()["score"] == 0.5
+
+
+def test_language(spark):
+    from setdist.llm.langid import Judge, accepted_languages, learn, predictions
+
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet")
+    got = predictions(spark, docs).join(docs.select("doc_id", "lang"), "doc_id").filter("held_out").collect()
+    assert np.mean([r["lang"] == r["lang_pred"] for r in got]) > 0.97 and all(0 <= r["score"] <= 1 for r in got)
+    for i, want in ((r["doc_id"], zlib.crc32(str(r["doc_id"]).encode()) % 5 == 0) for r in got[:50]):
+        assert want, i
+    known = learn(docs)
+    judge = Judge(known)
+    assert set(known) == {"en", "de", "fr", "es"} and judge(None) == ("und", 0.0) and judge(" 12 !") == ("und", 0.0) and judge("é")[0] in known
+    kept = accepted_languages(docs, known, 0.005)
+    assert kept.count() > 0.99 * docs.count() and kept.columns == docs.columns
+    assert accepted_languages(frame(spark, ODD), known, 0.0).count() == sum(any(map(str.isalpha, t or "")) for _, t in ODD)
+    assert Judge(learn(frame(spark, []).withColumn("lang", F.lit(None).cast("string"))))("text") == ("und", 0.0)
+
+
+def base_spans(text):
+    """The contract's patterns, as they stand."""
+    def luhn(d):
+        total = 0
+        for k, c in enumerate(reversed(d)):
+            x = int(c) * (1 + k % 2)
+            total += x - 9 * (x > 9)
+        return total % 10 == 0
+
+    digits = lambda s: re.sub("[^0-9]", "", s)
+    kinds = {
+        "email": (r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+", lambda s: True),
+        "ip": (r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)", lambda s: all(int(x) <= 255 for x in s.split("."))),
+        "card": (r"[0-9]([\x20-]?[0-9])+", lambda s: 12 <= len(digits(s)) <= 19 and luhn(digits(s))),
+        "phone": (r"\+[0-9][\x20().0-9-]+[0-9]", lambda s: 9 <= len(digits(s)) <= 15),
+    }
+    out = [(m.start(), k, kind, m.end()) for k, (kind, (p, ok)) in enumerate(kinds.items()) for m in re.finditer(p, text) if ok(m[0])]
+    return [(kind, a, b) for a, _, kind, b in sorted(out)]
+
+
+def test_personal_data(spark, sf_dir):
+    from setdist.llm.pii import find, redacted
+
+    pick = random.Random(7)
+    odd = ["a@b.c@d.e a@b.c_d@e.f x@y z@.q 😀 a.b+c@d-e.f.", "1.2.3.4.5.6.7.8 256.1.1.1 01.002.3.4 999.1.1.1.1", "4111 1111 1111 1111 4111-1111-1111-1112 " + "4" * 5000, "+1 (017) 555-7713 +49 30 1234 +1..2 + 12345678901 +1-2-3-4-5-6-7-8-9-0-1-2-3-4-5-6", "9 " * 6000, "é" * 10 + "token = \"04dbebab91ab85687d33eeaaf9ac699e1188f962\" end", "@" * 50, "a." * 3000 + "@b.c"]
+    odd += ["".join(pick.choice("a1.@ -+(5") for _ in range(pick.randint(1, 60))) for _ in range(400)]
+    odd += ["".join(pick.choice(["4111111111111111", "4111 1111", "1.2", ".3.4", "@", "ab", " ", "-", "+1 ", "555-", "0" * 12]) for _ in range(pick.randint(1, 12))) for _ in range(300)]
+    rows = ODD + [(1000 + i, t) for i, t in enumerate(odd)] + [(5000 + i, t) for i, t in documents(spark, sf_dir)]
+    got = Counter(tuple(r)[:6] for r in find(frame(spark, rows)).collect())
+    want = Counter()
+    for i, t in rows:
+        spans = base_spans(t or "")
+        n = Counter(k for k, *_ in spans)
+        want[i, n["email"], n["ip"], n["card"], n["phone"], hashlib.sha256(",".join(f"{k}:{a}:{b}" for k, a, b in spans).encode()).hexdigest()] += 1
+    assert got == want
+    listed = {r["doc_id"]: r["spans"] for r in find(frame(spark, rows)).collect()}
+    assert "secret:19:59" in listed[1005]
+    assert redacted(frame(spark, [(1, "mail a@b.de now"), (2, None)])).orderBy("doc_id").collect() == [(1, "mail [email] now"), (2, "")]
+
+
+def roots(nodes, edges):
+    up = {n: n for n in nodes}
+
+    def top(x):
+        while up[x] != x:
+            up[x] = up[up[x]]
+            x = up[x]
+        return x
+
+    for a, b in edges:
+        a, b = top(a), top(b)
+        up[max(a, b)] = min(a, b)
+    return {n: top(n) for n in nodes}
+
+
+@pytest.mark.parametrize("distance", [1, 3, 4, 6])
+def test_pigeonring_finds_all_pairs(spark, distance):
+    from setdist.llm.simhash import links
+
+    pick = random.Random(distance)
+    prints = {pick.getrandbits(64) for _ in range(40)} | {0}
+    for f in list(prints):
+        for _ in range(6):
+            for b in pick.sample(range(64), pick.randint(0, distance + 1)):
+                f ^= 1 << b
+            prints.add(f)
+    signed = lambda x: x - (1 << 64) if x >> 63 else x
+    unique = spark.createDataFrame([(signed(x),) for x in prints], "fp long")
+    got = {(r["a"], r["b"]) for r in links(unique, distance).collect()}
+    assert got == {(min(signed(a), signed(b)), max(signed(a), signed(b))) for a in prints for b in prints if a < b and bin(a ^ b).count("1") <= distance}
+
+
+def test_near_duplicates(spark, sf_dir):
+    import xxhash
+
+    from setdist.llm.simhash import near_duplicates, one_of_each
+
+    rows = [r for r in ODD if r[0] is not None] + [(100 + i, t) for i, t in documents(spark, sf_dir)] + [(900 + i, " ".join(f"w{j}" for j in range(400) if j != 5 * i)) for i in range(40)] + [(2000 + i, "hot") for i in range(700)]
+    prints = {}
+    for i, t in rows:
+        words = re.findall("[^\x20\x09-\x0d]+", "".join(c.lower() if "A" <= c <= "Z" else c for c in t or ""))
+        h = [xxhash.xxh64_intdigest(" ".join(words[k : k + 4]).encode(), 42) for k in range(max(1, len(words) - 3))] if words else []
+        prints[i] = sum(1 << b for b in range(64) if 2 * sum(x >> b & 1 for x in h) > len(h))
+    unique = sorted(set(prints.values()))
+    first = {f: min(i for i in prints if prints[i] == f) for f in unique}
+    top = roots(unique, [(a, b) for a in unique for b in unique if a < b and bin(a ^ b).count("1") <= 4])
+    least = defaultdict(lambda: 1 << 60)
+    for f in unique:
+        least[top[f]] = min(least[top[f]], first[f])
+    got = {(r["doc_id"], r["fingerprint"], r["component_id"]) for r in near_duplicates(frame(spark, rows)).collect()}
+    assert got == {(i, f"{prints[i]:016x}", least[top[prints[i]]]) for i, _ in rows}
+    kept = one_of_each(frame(spark, rows))
+    assert {r["doc_id"] for r in kept.collect()} == {least[top[prints[i]]] for i, _ in rows} and kept.columns == SCHEMA_NAMES
+    assert near_duplicates(frame(spark, [])).collect() == []
