@@ -11,11 +11,17 @@ from setdist.llm.common import held_out
 from setdist.runtime import ship_package
 
 #: Training documents of a language at most, bytes taken of each, and bytes in its dictionary.
-SAMPLE_DOCS, SAMPLE_BYTES, DICTIONARY_BYTES = 400, 1 << 10, 96 << 10
+SAMPLE_DOCS, SAMPLE_BYTES, DICTIONARY_BYTES = 400, 1 << 10, 32 << 10
 #: Bytes compressed at a time, so that a long text is measured by the dictionaries and not by itself.
-CHUNK, LEVEL = 2048, 1
-#: A language whose share of the training sample's languages is below this is still learned.
+CHUNK, LEVEL = 8192, 6
 UNDETERMINED = "und"
+#: ASCII that isn't a lower-case letter counts as white space.
+_LETTERS = bytes(c if c >= 128 or 97 <= c <= 122 else 32 for c in range(256))
+
+
+def folded(text: str) -> bytes:
+    """Lower case, without ASCII digits and marks, single spaces: what tells languages apart."""
+    return b" ".join(text.lower().encode("utf-8", "surrogatepass").translate(_LETTERS).split())
 
 
 def sample_ids(training: DataFrame, per_language: int) -> DataFrame:
@@ -35,14 +41,14 @@ def learn(docs: DataFrame, per_language: int = SAMPLE_DOCS, size: int = DICTIONA
     rows = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("lang").cast("string").alias("lang"), "text")
     training = rows.filter(F.col("lang").isNotNull() & F.col("doc_id").isNotNull() & ~held_out(F.col("doc_id")))
     chosen = sample_ids(training, per_language)
-    text = F.encode(F.expr(f"substring(text, greatest(1, length(text) div 2 - {SAMPLE_BYTES // 2}), {SAMPLE_BYTES})"), "UTF-8")
+    text = F.expr(f"substring(text, greatest(1, length(text) div 2 - {SAMPLE_BYTES // 2}), {SAMPLE_BYTES})")
     # per_language rows a language of SAMPLE_BYTES characters at most
     pieces = training.join(F.broadcast(chosen), ["doc_id", "lang"]).filter("length(text) > 0").select("lang", "doc_id", text.alias("piece")).distinct().orderBy("lang", F.xxhash64("doc_id", F.lit(11)), "doc_id", "piece").collect()
     out: dict[str, list[bytes]] = {}
     for r in pieces:
-        out.setdefault(r["lang"], []).append(bytes(r["piece"]))
+        out.setdefault(r["lang"], []).append(folded(r["piece"]))
     share = {k: max(64, size // max(1, min(len(v), per_language))) for k, v in out.items()}
-    return {k: b"\n".join(x[: share[k]] for x in v)[:size] for k, v in out.items()}
+    return {k: b" ".join(x[: share[k]] for x in v)[:size] for k, v in out.items()}
 
 
 class Judge:
@@ -56,7 +62,7 @@ class Judge:
             self.by.append(zstandard.ZstdCompressor(level=LEVEL, dict_data=content, write_content_size=False, write_checksum=False).compress)
 
     def sizes(self, text: str) -> list[int]:
-        raw = text.encode("utf-8", "surrogatepass")
+        raw = folded(text)
         chunks = [raw[k : k + CHUNK] for k in range(0, len(raw), CHUNK)]
         return [sum(len(compress(c)) for c in chunks) for compress in self.by]
 
