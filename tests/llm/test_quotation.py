@@ -6,7 +6,7 @@ from setdist.llm.quotation import SQL, linked, message_digests, reply_ordered
 
 ROWS = [
     (1, 0, "user", "Hello there\nhow are you\n\nSecond  part"), (1, 1, "assistant", "> Hello there\n> how ARE you\nFine."), (1, 2, "user", ">> Hello there\n>> how are you\n> Fine.\n> > second part\nGood\r\n"),
-    (1, 3, "user", "> unknown words\nnothing"), (1, 4, "assistant", "> Second part\n> \n> Good\nboth"), (1, 5, "user", ">both\n>nothing\nend"), (2, 0, "user", "> Hello there how are you\nother talk"),
+    (1, 3, "user", "> unknown words\nnothing"), (1, 4, "assistant", "> Second part\n> \n> Good\nboth"), (1, 5, "user", ">both\n\n>nothing\nend"), (2, 0, "user", "> Hello there how are you\nother talk"),
     (2, 1, None, None), (3, 0, "user", ""), (3, 0, "user", ""), (3, 1, "user", "a > b\n>>>>"), (None, 1, "user", "> a"), (4, None, "user", "b"), (5, 0, "u", ">" * 9000 + " deep"), (6, 3, "u", "same"), (6, 3, "u", "> same"), (6, 4, "u", "> same\nx"),
 ]
 
