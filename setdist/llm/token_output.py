@@ -2,8 +2,10 @@
 
 from __future__ import annotations
 
+import re
 import zlib
 from collections.abc import Iterator
+from struct import pack
 
 import numpy as np
 import pyarrow as pa
@@ -16,17 +18,28 @@ from setdist.llm.common import id_and_text
 from setdist.runtime import Scratch, partitions, ship_package
 
 #: Words a worker remembers the ids of. Bounds memory only: other words are encoded anew.
-REMEMBERED = 300_000
+REMEMBERED = 1_000_000
 #: Ids in a block, but for a longer document, which is a block of its own.
 BLOCK_IDS = 1 << 19
 
+#: Bytes of texts of ASCII without the apostrophe, and letters from U+00C0 to U+00FF.
+_PLAIN = bytes(c for c in range(256) if c < 128 and c != 39 or c == 0xC3 or 0x80 <= c < 0xC0 and c not in (0x97, 0xB7))
+_PIECE = re.compile(rb"[a-z\x80-\xff]+|[^a-z\x80-\xff \t\n\r\x0b\x0c]+")
+#: How byte-level models show the bytes that have no sign of their own, by the order they come in.
+_SHOWN = {b: 256 + i for i, b in enumerate(b for b in range(256) if not (33 <= b <= 126 or 161 <= b <= 172 or 174 <= b))}
+_LETTERS = re.compile(rb"(?:[a-z]|\xc3[\x80-\x96\x98-\xb6\xb8-\xbf])+")
+
 _workers: dict[str, WordEncoder] = {}
 
 
 class WordEncoder:
-    """Ids of whole texts by a tokenizers file whose model drops white space, so that a text's ids
-    are those of its words in a row. Words (bytes between ASCII white space) that were seen are
-    remembered; the others are encoded by the library many at a time and told apart by offsets."""
+    """Ids of whole texts by a tokenizers file whose model drops white space and never joins letters
+    with anything else, so that a text's ids are those of its pieces in a row. Pieces that were seen
+    are remembered; the others are encoded by the library many at a time and told apart after.
+
+    Of texts of ASCII and Latin-1 letters the pieces are runs of letters, in lower case, and runs of
+    other signs; of all other texts, and those with apostrophes, what stands between ASCII white
+    space. That keeps composed characters, contractions and signs of other scripts whole."""
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -37,34 +50,42 @@ class WordEncoder:
             raise ValueError("ids over 16 bits")
         self.known: dict[bytes, bytes] = {}
 
-    def fresh(self, words: list[bytes]) -> dict[bytes, bytes]:
-        out = {}
-        for k in range(0, len(words), 2000):
-            part = words[k : k + 2000]
-            texts = [w.decode("utf-8") for w in part]
-            starts = np.cumsum([0, *(len(x) + 1 for x in texts)])
-            got = self.tokenizer.encode(" ".join(texts), add_special_tokens=False)
-            ids = np.array(got.ids, dtype="<u2")
-            cuts = np.searchsorted(np.array([a for a, _ in got.offsets], dtype=np.int64), starts)
-            for w, a, b in zip(part, cuts, cuts[1:], strict=False):
-                out[w] = ids[a:b].tobytes()
+    @staticmethod
+    def pieces(text: bytes) -> list[bytes]:
+        return text.split() if text.translate(None, _PLAIN) else _PIECE.findall(text.lower())
+
+    def fresh(self, pieces: list[bytes]) -> dict[bytes, bytes]:
+        """A run of letters is one word of the model; the library's whole chain tells the others."""
+        out, rest, merge = {}, [], self.tokenizer.model.tokenize
+        for p in pieces:
+            if _LETTERS.fullmatch(p):
+                ids = [t.id for t in merge(p.decode("utf-8").lower().encode("utf-8").decode("latin-1").translate(_SHOWN))]
+                out[p] = pack(f"<{len(ids)}H", *ids)
+            else:
+                rest.append(p)
+        for k in range(0, len(rest), 2000):
+            out |= self._by_offsets(rest[k : k + 2000])
         return out
 
+    def _by_offsets(self, pieces: list[bytes]) -> dict[bytes, bytes]:
+        texts = [w.decode("utf-8") for w in pieces]
+        starts = np.cumsum([0, *(len(x) + 1 for x in texts)])
+        got = self.tokenizer.encode(" ".join(texts), add_special_tokens=False)
+        ids = np.array(got.ids, dtype="<u2")
+        cuts = np.searchsorted(np.array([a for a, _ in got.offsets], dtype=np.int64), starts)
+        return {w: ids[a:b].tobytes() for w, a, b in zip(pieces, cuts, cuts[1:], strict=False)}
+
     def batch(self, texts: list[bytes]) -> Iterator[bytes]:
-        known = self.known
-        for text in texts:
-            words = text.split()
-            new = {w for w in words if w not in known}
-            if new:
-                fresh = self.fresh(list(new))
-                if len(known) + len(fresh) <= REMEMBERED:
-                    known.update(fresh)
-                    here = known
-                else:
-                    here = {w: known.get(w) or fresh.get(w, b"") for w in set(words)}
-                yield b"".join(map(here.__getitem__, words))
+        split = [self.pieces(text) for text in texts]
+        here, new = self.known, set().union(*split).difference(self.known)
+        if new:
+            fresh = self.fresh(sorted(new))
+            if len(self.known) + len(fresh) <= REMEMBERED:
+                self.known.update(fresh)
             else:
-                yield b"".join(map(known.__getitem__, words))
+                here = {w: self.known[w] if w in self.known else fresh[w] for w in set().union(*split)}
+        for words in split:
+            yield b"".join(map(here.__getitem__, words))
 
 
 def _encoder(path: str) -> WordEncoder:
