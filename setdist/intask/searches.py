@@ -229,6 +229,11 @@ def directed(x: np.ndarray, y: np.ndarray, method: str = "inc_gap", skip: int =
     """h(X, Y) less `skip` outliers; None if either set is empty or has no point left."""
     if not len(x) or not len(y) or skip >= len(x):
         return None
+    if method == "block":  # every pair, in blocks: for many coordinates, where boxes rule out little
+        if costs is not None:
+            costs.dists += len(x) * len(y)
+            costs.bound_evals += len(x) * len(y)
+        return math.sqrt(np.sort(A.brute(x, y))[-1 - skip])
     found = run(Tree(x, fanout), Tree(y, fanout), method, skip, costs, **options)
     return math.sqrt(found[skip][0])
 
