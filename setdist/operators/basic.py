@@ -7,6 +7,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from setdist.functions import boxes as B
+from setdist.functions.metrics import between_points
 from setdist.sources.points import dims
 
 #: Point pairs that the quadratic plan may form.
@@ -35,13 +36,14 @@ def listed_pairs(points: DataFrame, count: int) -> DataFrame:
     return all_pairs(points).withColumn("_h", mixed).orderBy("_h", "x_set", "y_set").limit(count).drop("_h")
 
 
-def nearest_by_force(x: DataFrame, y: DataFrame, pairs: DataFrame | None = None) -> DataFrame:
+def nearest_by_force(x: DataFrame, y: DataFrame, pairs: DataFrame | None = None, metric: str = "l2") -> DataFrame:
     """x_set, x_id, y_set, nn of every point of X to each set of Y, or to those `pairs` name."""
     d = dims(x)
     a, b = renamed(x, "x"), renamed(y, "y")
     joined = a.crossJoin(b) if pairs is None else a.join(F.broadcast(pairs) if _small(pairs) else pairs, "x_set").join(b, "y_set")
-    near = joined.groupBy("x_set", "x_id", *[f"xc{i}" for i in range(d)], "y_set").agg(F.min(B.point_dist2(B.columns("xc", d), B.columns("yc", d))).alias("nn2"))
-    return near.select("x_set", "x_id", "y_set", F.sqrt("nn2").alias("nn"))
+    apart = between_points(B.columns("xc", d), B.columns("yc", d), "sq_l2" if metric == "l2" else metric)
+    near = joined.groupBy("x_set", "x_id", *[f"xc{i}" for i in range(d)], "y_set").agg(F.min(apart).alias("nn"))
+    return near.select("x_set", "x_id", "y_set", (F.sqrt("nn") if metric == "l2" else F.col("nn")).alias("nn"))
 
 
 def _small(pairs: DataFrame) -> bool:
@@ -52,10 +54,10 @@ def _small(pairs: DataFrame) -> bool:
         return False
 
 
-def brute_directed(x: DataFrame, y: DataFrame, pairs: DataFrame | None = None) -> DataFrame:
+def brute_directed(x: DataFrame, y: DataFrame, pairs: DataFrame | None = None, metric: str = "l2") -> DataFrame:
     """x_set, y_set, h by definition: every pair of points, the least of each, the greatest of those.
     Quadratic; the other plans and the tests are measured against it."""
-    return nearest_by_force(x, y, pairs).groupBy("x_set", "y_set").agg(F.max("nn").alias("h"))
+    return nearest_by_force(x, y, pairs, metric).groupBy("x_set", "y_set").agg(F.max("nn").alias("h"))
 
 
 def ranked_distances(nearest: DataFrame) -> DataFrame:

@@ -522,6 +522,44 @@ def _(spark, sf):
     return rounded(spark.sql(directed_sql("1", "2")), "h")
 
 
+_FLAGGED = """SELECT concat(x_set, '-', y_set) AS g, 0 AS side, c0, c1 FROM listed JOIN points ON x_set = set_id
+UNION ALL SELECT concat(x_set, '-', y_set), 1, c0, c1 FROM listed JOIN points ON y_set = set_id"""
+_FLAGGED_SQL = O.nearest(_EV, O.listed(5)) + " SELECT concat(xs, '-', ys) AS g, round(max(nn), 6) AS h FROM nn GROUP BY 1"
+
+
+@query("udtf_hausdorff", _FLAGGED_SQL)
+def _(spark, sf):
+    from setdist.functions.tables import register_tables
+
+    register_tables(spark)
+    P.events(spark, sf).createOrReplaceTempView("points")
+    _pairs(P.events(spark, sf), 5).createOrReplaceTempView("listed")
+    return rounded(spark.sql(f"SELECT * FROM hausdorff_rows(TABLE({_FLAGGED}) PARTITION BY g)"), "h")
+
+
+@query("udaf_hausdorff", _FLAGGED_SQL)
+def _(spark, sf):
+    from setdist.functions.tables import h_of_flagged
+
+    P.events(spark, sf).createOrReplaceTempView("points")
+    _pairs(P.events(spark, sf), 5).createOrReplaceTempView("listed")
+    return rounded(spark.sql(_FLAGGED).groupBy("g").agg(h_of_flagged(spark)("c0", "c1", "side").alias("h")), "h")
+
+
+def _measured(metric: str):
+    text = {"l1": "abs(x.c0 - y.c0) + abs(x.c1 - y.c1)", "linf": "greatest(abs(x.c0 - y.c0), abs(x.c1 - y.c1))", "sq_l2": "(x.c0 - y.c0) * (x.c0 - y.c0) + (x.c1 - y.c1) * (x.c1 - y.c1)"}[metric]
+
+    def run(spark, sf):
+        x = P.events(spark, sf)
+        return rounded(basic.brute_directed(x, x, _pairs(x), metric), "h")
+
+    query(f"directed_{metric}", O.directed(_EV, _LISTED, metric=text))(run)
+
+
+for _name in ("l1", "linf", "sq_l2"):
+    _measured(_name)
+
+
 # measures and generated data: rows only
 
 @query("cost_report")
@@ -559,6 +597,18 @@ def _(spark, sf):
     return rounded(live.to_memory(live.running_h(_stream(spark, sf).drop("ts"), fixed), name, "complete"), "h")
 
 
+@query("stream_stateful_h", f"WITH p AS ({_EV}), nn AS (SELECT x.s, x.p, min({O.dist()}) AS nn FROM p x JOIN p y ON y.s = {QUERY} GROUP BY 1, 2) SELECT s AS set_id, round(max(nn), 6) AS h, count(*) AS n FROM nn GROUP BY 1")
+def _(spark, sf):
+    key, store = "spark.sql.streaming.stateStore.providerClass", "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
+    before = spark.conf.get(key)
+    spark.conf.set(key, store)
+    try:
+        rows = live.to_memory(live.stateful_h(_stream(spark, sf).drop("ts"), _one(P.events(spark, sf), QUERY)), f"state_{uuid.uuid4().hex}", "update")
+    finally:
+        spark.conf.set(key, before)
+    return rounded(rows.groupBy("set_id").agg(F.max("h").alias("h"), F.max("n").alias("n")), "h")
+
+
 @query("stream_windowed_boxes")
 def _(spark, sf):
     return live.to_memory(live.windowed_boxes(_stream(spark, sf)), f"boxes_{uuid.uuid4().hex}", "append")

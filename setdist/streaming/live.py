@@ -88,3 +88,28 @@ def search_each_batch(stream: DataFrame, history: DataFrame, k: int, put) -> obj
             put(number, i, traj_search(batch.filter(F.col("set_id") == i), history, "from", k))
 
     return stream.writeStream.foreachBatch(each)
+
+
+def stateful_h(points: DataFrame, fixed: DataFrame) -> DataFrame:
+    """running_h with its own state by set (the greatest nn and the count so far), for sessions whose state
+    store is RocksDB. Rows in any order give the same."""
+    import pandas as pd
+    from pyspark.sql.streaming import StatefulProcessor
+
+    class Greatest(StatefulProcessor):
+        def init(self, handle) -> None:
+            self.best = handle.getValueState("best", "h double, n long")
+
+        def handleInputRows(self, key, rows, timers):  # noqa: N802  the name that Spark calls
+            h, n = self.best.get() if self.best.exists() else (float("-inf"), 0)
+            for part in rows:
+                h, n = max(h, float(part["nn"].max())), n + len(part)
+            self.best.update((h, n))
+            yield pd.DataFrame({"set_id": [key[0]], "h": [h], "n": [n]})
+
+        def close(self) -> None:
+            pass
+
+    near = with_nearest(points, fixed).select("set_id", "nn")
+    kind = points.schema["set_id"].dataType.simpleString()
+    return near.groupBy("set_id").transformWithStateInPandas(statefulProcessor=Greatest(), outputStructType=f"set_id {kind}, h double, n long", outputMode="Update", timeMode="None")

@@ -93,3 +93,22 @@ def test_cells_nest(spark):
     df = spark.createDataFrame(rows, "c0 double, c1 double")
     fine, coarse = B.cell_id(B.columns("c", 2), [0.0, 0.0], [1.0, 1.0], 6), B.cell_id(B.columns("c", 2), [0.0, 0.0], [1.0, 1.0], 4)
     assert all(r["p"] == r["q"] for r in df.select(B.cell_parent(fine, 2, 2).alias("p"), coarse.alias("q")).collect())
+
+
+def test_other_metrics(spark):
+    from setdist.functions import metrics as M
+
+    pick, d = np.random.default_rng(5), 2
+    norm = {"l2": lambda v: np.sqrt((v * v).sum(-1)), "sq_l2": lambda v: (v * v).sum(-1), "l1": lambda v: np.abs(v).sum(-1), "linf": lambda v: np.abs(v).max(-1)}
+    rows, sets = [], []
+    for _ in range(30):
+        x, y = pick.normal(0, 3, (6, d)), pick.normal(1, 3, (7, d))
+        sets.append((x, y))
+        rows.append([float(v) for part in (x.min(0), x.max(0), y.min(0), y.max(0)) for v in part])
+    names = [f"{s}{e}{i}" for s in "ab" for e in ("lo", "hi") for i in range(d)]
+    a, b = B.box("a", d), B.box("b", d)
+    for metric, f in norm.items():
+        got = spark.createDataFrame(rows, ", ".join(f"{n} double" for n in names)).select(M.least(a, b, metric).alias("least"), M.greatest(a, b, metric).alias("most"), M.safe_upper(a, b, metric).alias("upper")).collect()
+        for r, (x, y) in zip(got, sets, strict=True):
+            pairs = f(x[:, None] - y[None])
+            assert r["least"] <= pairs.min() + 1e-9 and r["most"] >= pairs.max() - 1e-9 and r["upper"] >= pairs.min(1).max() - 1e-9
