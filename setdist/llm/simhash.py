@@ -55,6 +55,10 @@ def fingerprints(docs: DataFrame, shingle: int = SHINGLE) -> DataFrame:
     return rows.mapInArrow(_fingerprinted(shingle), "doc_id long, fp long")
 
 
+def _signed(bits: int) -> int:
+    return bits - (1 << 64) if bits >> 63 else bits
+
+
 class Ring:
     """64 bits as distance + 1 segments round a ring. By the pigeonring principle two fingerprints
     within `distance` have a segment from which each run of l segments differs in
@@ -73,43 +77,47 @@ class Ring:
         for j in range(run):
             at, width = self.parts[(start + j) % self.n]
             bits |= ((1 << width) - 1) << at
-        return bits - (1 << 64) if bits >> 63 else bits
+        return _signed(bits)
 
     def flips(self, start: int) -> list[int]:
         """What a probe's key may differ by: nothing, or one bit of the second segment."""
         if 2 * self.distance // self.n < 1:
             return [0]
         at, width = self.parts[(start + 1) % self.n]
-        return [0, *(b - (1 << 64) if (b := 1 << (at + k)) >> 63 else b for k in range(width))]
+        return [0, *(_signed(1 << (at + k)) for k in range(width))]
 
     def keys(self, fp: Column, probe: bool) -> Column:
-        """Structs (ring position, bits of the two segments), flipped each way for a probe."""
+        """A long for each ring position and, for a probe, each flip: the bits of its two segments,
+        mixed with the position. Keys of two positions may meet by chance; the chain decides."""
         out = []
         for i in range(self.n):
-            two = F.lit(self.mask(i, 2)).cast("long")
+            two = fp.bitwiseAND(F.lit(self.mask(i, 2)).cast("long"))
+            mark = (i + 1) * 0x9E3779B97F4A7C15 & ((1 << 64) - 1)
             for flip in self.flips(i) if probe else [0]:
-                out.append(F.struct(F.lit(i).alias("at"), fp.bitwiseAND(two).bitwiseXOR(F.lit(flip).cast("long")).alias("bits")))
+                out.append(two.bitwiseXOR(F.lit(_signed(mark ^ flip & ((1 << 64) - 1))).cast("long")))
         return F.array(*out)
 
-    def chained(self, at: Column, differ: Column) -> Column:
-        """Whether every run from segment `at` keeps its budget; `differ`: XOR of the two."""
+    def chained(self, differ: Column) -> Column:
+        """Whether some segment starts a chain every run of which keeps its budget; `differ`: XOR of the
+        two fingerprints. The budget of the run round the whole ring is the full Hamming check."""
         out = F.lit(False)
         for i in range(self.n):
             runs = F.lit(True)
-            for run in range(2, self.n + 1):
+            for run in range(1, self.n + 1):
                 runs = runs & (F.bit_count(differ.bitwiseAND(F.lit(self.mask(i, run)).cast("long"))) <= run * self.distance // self.n)
-            out = out | ((at == i) & runs)
+            out = out | runs
         return out
 
 
 def links(unique: DataFrame, distance: int = DISTANCE) -> DataFrame:
-    """(a, b), a < b: all pairs of the distinct fingerprints `fp` of `unique` within `distance`. The
-    last budget of a chain, that of the whole ring, is the full Hamming check."""
+    """(a, b), a < b: all pairs of the distinct fingerprints `fp` of `unique` within `distance`, each
+    as often as its chains have keys."""
     ring = Ring(distance)
-    left = unique.select(F.col("fp").alias("a"), F.explode(ring.keys(F.col("fp"), False)).alias("k")).select("a", "k.at", "k.bits")
-    right = unique.select(F.col("fp").alias("b"), F.explode(ring.keys(F.col("fp"), True)).alias("k")).select("b", "k.at", "k.bits")
-    near = left.join(right, ["at", "bits"]).filter(F.col("a") < F.col("b"))
-    return near.filter(ring.chained(F.col("at"), F.col("a").bitwiseXOR(F.col("b")))).select("a", "b")
+    left = unique.select(F.col("fp").alias("a"), F.explode(ring.keys(F.col("fp"), False)).alias("k"))
+    right = unique.select(F.col("fp").alias("b"), F.explode(ring.keys(F.col("fp"), True)).alias("k"))
+    # both sides are larger by far than the table they are made of, by whose size Spark would judge
+    near = left.hint("merge").join(right.hint("merge"), "k").filter(F.col("a") < F.col("b"))
+    return near.filter(ring.chained(F.col("a").bitwiseXOR(F.col("b")))).select("a", "b")
 
 
 def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, distance: int = DISTANCE) -> DataFrame:
