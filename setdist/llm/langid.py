@@ -5,7 +5,6 @@ from __future__ import annotations
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
-from pyspark.sql.window import Window
 
 from setdist.llm.common import held_out
 from setdist.runtime import ship_package
@@ -25,13 +24,11 @@ def folded(text: str) -> bytes:
 
 
 def sample_ids(training: DataFrame, per_language: int) -> DataFrame:
-    """doc_id and lang of `per_language` rows of each language at most, those of the smallest
-    hashes; parts of a language first, so that no task gets a whole one."""
-    order = F.xxhash64("doc_id", F.lit(11))
-    parts = training.select("doc_id", "lang", order.alias("o")).withColumn("part", F.pmod(F.xxhash64("o"), F.lit(256)))
-    some = Window.partitionBy("lang", "part").orderBy("o", "doc_id")
-    few = parts.withColumn("r", F.row_number().over(some)).filter(F.col("r") <= per_language)
-    return few.withColumn("r", F.row_number().over(Window.partitionBy("lang").orderBy("o", "doc_id"))).filter(F.col("r") <= per_language).select("doc_id", "lang")
+    """doc_id and lang of `per_language` rows of each language at most: the one of the smallest hash
+    in each of as many parts that rows are dealt to by another, so no task ranks a whole language."""
+    order, part = F.xxhash64("doc_id", F.lit(11)), F.pmod(F.xxhash64("doc_id", F.lit(12)), F.lit(per_language))
+    few = training.groupBy("lang", part.alias("part")).agg(F.min(F.struct(order.alias("o"), "doc_id")).alias("m"))
+    return few.select(F.col("m.doc_id").alias("doc_id"), "lang")
 
 
 def learn(docs: DataFrame, per_language: int = SAMPLE_DOCS, size: int = DICTIONARY_BYTES) -> dict[str, bytes]:
