@@ -52,6 +52,15 @@ def exact_duplicates(docs: DataFrame, keep: str = "min", digest: Callable[[Colum
 
 
 def without_exact_duplicates(docs: DataFrame, keep: str = "min") -> DataFrame:
-    """`docs` with all its columns, less the rows that exact_duplicates() does not keep."""
-    gone = exact_duplicates(docs, keep).filter("not kept").select(F.col("doc_id").alias("_gone"))
-    return docs.join(gone, docs["doc_id"] == F.col("_gone"), "left_anti")
+    """`docs` with all its columns, less the rows that exact_duplicates() does not keep. Of rows that
+    repeat both doc_id and text one stays; only such rows are gathered for that."""
+    scratch = Scratch(docs.sparkSession, "kept")
+    told = scratch.put(exact_duplicates(docs, keep).select("doc_id", "kept", "text_sha256"), "told")
+    gone = told.filter("not kept").select(F.col("doc_id").alias("_gone"))
+    left = docs.join(gone, docs["doc_id"] == F.col("_gone"), "left_anti")
+    again = scratch.put(told.filter("kept").groupBy("doc_id", "text_sha256").count().filter("count > 1").select(F.col("doc_id").alias("_again")).distinct(), "again")
+    if again.isEmpty():
+        return left
+    same = docs["doc_id"].eqNullSafe(F.col("_again"))
+    once = left.join(again, same, "left_semi").withColumn("_text", F.coalesce("text", F.lit(""))).dropDuplicates(["doc_id", "_text"]).drop("_text")
+    return left.join(again, same, "left_anti").unionByName(once)

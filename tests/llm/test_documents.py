@@ -51,6 +51,8 @@ def test_exact_stage_keeps_columns_and_one_of_each(spark):
 
     kept = without_exact_duplicates(frame(spark, [(1, "a"), (2, "a"), (3, None), (4, ""), (5, "c")]))
     assert sorted(r["doc_id"] for r in kept.collect()) == [1, 3, 5] and kept.columns == SCHEMA_NAMES
+    again = without_exact_duplicates(frame(spark, [(1, "a"), (1, "a"), (1, "b"), (None, "n"), (None, "n"), (2, None), (2, "")]))
+    assert sorted(((r["doc_id"], r["text"] or "") for r in again.collect()), key=str) == sorted([(1, "a"), (1, "b"), (None, "n"), (2, "")], key=str)
 
 
 SCHEMA_NAMES = [x.split()[0] for x in SCHEMA.split(", ")]
