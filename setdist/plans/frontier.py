@@ -20,6 +20,8 @@ from setdist.sources.points import coords, dims
 
 #: Points of a cell aimed at, bits a dimension opened at a time, dimensions that cells are cut in.
 PER_CELL, STEP, GRID_DIMS = 48, 2, 3
+#: A cell with so many times the points aimed at has repeated points, which no level can part.
+CROWDED = 32
 SLACK = 1e-12
 
 
@@ -43,6 +45,11 @@ class Cells:
             up = self.at[fine].withColumn("cell", B.cell_parent(F.col("cell"), g, fine - coarse))
             self.at[coarse] = scratch.put(up.groupBy("set_id", "cell").agg(*ends, F.sum("n").alias("n")), f"{tag}{coarse}")
         self.grid = g
+        fullest = self.at[levels[-1]].agg(F.max("n").alias("n")).first()["n"]
+        if fullest is not None and fullest > CROWDED * PER_CELL:
+            self.crowded = True
+
+    crowded = False
 
     def side(self, level: int, s: str, c: str) -> DataFrame:
         """A level with the columns of side s: its boxes, its cell as c, its count."""
@@ -115,16 +122,22 @@ def candidates(a: Cells, b: Cells, levels: list[int], scratch: Scratch, skip: in
     return pairs
 
 
-def _met(x: Cells, y: Cells, kept: DataFrame, k: int = 1) -> DataFrame:
-    """Points of X with the points of Y in the cells that are left for them: set_id, x_id, c*, y_id, d2."""
+def _met(x: Cells, y: Cells, kept: DataFrame, k: int = 1, fold_x: bool = False) -> DataFrame:
+    """Points of X with the points of Y in the cells that are left for them: set_id, x_id, c*, y_id, d2.
+    With `fold_x` equal points of X count once, under the least id."""
     d = x.d
-    own = x.points.withColumnRenamed("cell", "xc").withColumnRenamed("pt_id", "x_id").join(kept, ["set_id", "xc"])
+    own = x.points.withColumnRenamed("cell", "xc").withColumnRenamed("pt_id", "x_id")
+    if fold_x:
+        own = own.groupBy("set_id", "xc", *coords(d)).agg(F.min("x_id").alias("x_id"))
+    own = own.join(kept, ["set_id", "xc"])
     here, box = B.point("c", d), B.box("b", d)
     if k == 1:
         best = F.min(B.rect_ub2(here, box) + SLACK * B.rect_far2(here, box)).over(Window.partitionBy("set_id", "x_id"))
         own = own.withColumn("_best", F.least(best, F.col("ub"))).filter(B.rect_gap2(here, box) <= F.col("_best"))
     own = own.select("set_id", "x_id", "yc", *coords(d))
     other = y.points.select("set_id", F.col("cell").alias("yc"), F.col("pt_id").alias("y_id"), *[F.col(c).alias(f"y{c}") for c in coords(d)])
+    if k == 1 and y.crowded:  # equal points are one, under the least id; tasks sum them up first
+        other = other.groupBy("set_id", "yc", *[f"y{c}" for c in coords(d)]).agg(F.min("y_id").alias("y_id"))
     return own.join(other, ["set_id", "yc"]).select("set_id", "x_id", *coords(d), "y_id", B.point_dist2(B.columns("c", d), B.columns("yc", d)).alias("d2"))
 
 
@@ -136,7 +149,7 @@ def nn_join(x: DataFrame, y: DataFrame, skip: int | None = None) -> DataFrame:
     if built is None:
         return x.select("set_id", F.col("pt_id").alias("x_id"), F.lit(None).cast("long").alias("y_id"), F.lit(None).cast("double").alias("nn")).limit(0)
     a, b, levels = built
-    near = _met(a, b, candidates(a, b, levels, scratch, skip)).groupBy("set_id", "x_id", *coords(a.d)).agg(F.min(F.struct("d2", "y_id")).alias("m"))
+    near = _met(a, b, candidates(a, b, levels, scratch, skip), fold_x=skip == 0 and a.crowded).groupBy("set_id", "x_id", *coords(a.d)).agg(F.min(F.struct("d2", "y_id")).alias("m"))
     return near.select("set_id", "x_id", F.col("m.y_id").alias("y_id"), F.sqrt("m.d2").alias("nn"))
 
 

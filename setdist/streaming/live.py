@@ -83,9 +83,8 @@ def search_each_batch(stream: DataFrame, history: DataFrame, k: int, put) -> obj
     from setdist.plans.search import traj_search
 
     def each(batch: DataFrame, number: int) -> None:
-        ids = [r["set_id"] for r in batch.select("set_id").distinct().orderBy("set_id").limit(100).collect()]
-        for i in ids:
-            put(number, i, traj_search(batch.filter(F.col("set_id") == i), history, "from", k))
+        for row in batch.select("set_id").distinct().orderBy("set_id").toLocalIterator():
+            put(number, row["set_id"], traj_search(batch.filter(F.col("set_id") == row["set_id"]), history, "from", k))
 
     return stream.writeStream.foreachBatch(each)
 

@@ -48,6 +48,16 @@ def test_frontier_edges(spark):
     assert frontier.directed(*far).first()["h"] == pytest.approx(math.sqrt(5))
 
 
+def test_frontier_with_crowds(spark):
+    sets = walks(71, 2, 60)
+    sets = {k: np.vstack([v, np.tile(v[:1], (1700, 1))]) for k, v in sets.items()}
+    x = frame(spark, sets)
+    for skip in (0, 1):
+        got = {(r["x_set"], r["y_set"]): r["h"] for r in frontier.directed_pairs(x, basic.all_pairs(x), skip).collect()}
+        for (a, b), h in got.items():
+            assert h == pytest.approx(math.sqrt(np.sort(A.brute(sets[a], sets[b]))[::-1][skip]), abs=1e-9)
+
+
 def test_frontier_plan_joins_on_keys(spark):
     x = frame(spark, walks(5, 2, 60))
     plan = frontier.nn_join(x, x)._jdf.queryExecution().executedPlan().toString()
