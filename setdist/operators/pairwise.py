@@ -43,7 +43,7 @@ def pairwise(x: DataFrame, y: DataFrame, pairs: DataFrame, method: str = "inc_ga
     side = lambda t, k, n: pairs.join(t.withColumnRenamed("set_id", k), k).select(*keys, F.lit(n).alias("_side"), "pt_id", *names)
     both = side(x, "x_set", 0).unionByName(side(y, "y_set", 1))
 
-    def compare(key, rows: pd.DataFrame) -> pd.DataFrame:
+    def compare(key, rows):
         c = Costs()
         p, q = _sorted(rows[rows["_side"] == 0], names), _sorted(rows[rows["_side"] == 1], names)
         if not len(p) or not len(q):

@@ -8,6 +8,7 @@ group. Use `grouped` to make groups of listed pairs. pt_id must tell the points
 from __future__ import annotations
 
 import math
+from dataclasses import dataclass
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -22,6 +23,8 @@ from setdist.sources.points import coords, dims
 PER_CELL, STEP, GRID_DIMS = 48, 2, 3
 #: A cell with so many times the points aimed at has repeated points, which no level can part.
 CROWDED = 32
+#: Points of a group from which a sample of X sets the first bar, and the sample's points of a group.
+SAMPLE_FROM, SAMPLE = 1_000_000, 256
 SLACK = 1e-12
 
 
@@ -57,9 +60,20 @@ class Cells:
         return t.select("set_id", F.col("cell").alias(c), F.col("n").alias(f"{s}n"), *[F.col(f"{e}{i}").alias(f"{s}{e}{i}") for e in ("lo", "hi") for i in range(self.d)])
 
 
-def cells(x: DataFrame, y: DataFrame, scratch: Scratch, per_cell: int = PER_CELL, step: int = STEP) -> tuple[Cells, Cells, list[int]] | None:
-    """Cell tables of both sides on one grid; None if a side is empty. A row of extents comes to the
-    driver."""
+@dataclass
+class Grid:
+    """Both sides' cells on one grid, its levels, extents, and the points of the largest group."""
+
+    a: Cells
+    b: Cells
+    levels: list[int]
+    lo: list[float]
+    width: list[float]
+    most: int
+
+
+def cells(x: DataFrame, y: DataFrame, scratch: Scratch, per_cell: int = PER_CELL, step: int = STEP) -> Grid | None:
+    """Cell tables of both sides; None if both are empty. A row of extents comes to the driver."""
     d = dims(x)
     both = set_boxes(x).unionByName(set_boxes(y))
     row = both.agg(*[F.min(f"lo{i}").alias(f"lo{i}") for i in range(d)], *[F.max(f"hi{i}").alias(f"hi{i}") for i in range(d)], F.max("n").alias("n")).first()
@@ -69,7 +83,7 @@ def cells(x: DataFrame, y: DataFrame, scratch: Scratch, per_cell: int = PER_CELL
     bits = max(1, min(62 // g, 20, math.ceil(math.log2(max(2.0, row["n"] / per_cell)) / g)))
     levels = sorted({0, *range(bits, 0, -step)})
     lo, width = [row[f"lo{i}"] for i in range(d)], [row[f"hi{i}"] - row[f"lo{i}"] for i in range(d)]
-    return Cells(x, lo, width, levels, scratch, "x"), Cells(y, lo, width, levels, scratch, "y"), levels
+    return Grid(Cells(x, lo, width, levels, scratch, "x"), Cells(y, lo, width, levels, scratch, "y"), levels, lo, width, row["n"])
 
 
 def _open(pairs: DataFrame, a: Cells, b: Cells, level: int, above: int | None) -> DataFrame:
@@ -82,14 +96,15 @@ def _open(pairs: DataFrame, a: Cells, b: Cells, level: int, above: int | None) -
     return kept.join(up(xs, "xc", "xp"), ["set_id", "xp"]).join(up(ys, "yc", "yp"), ["set_id", "yp"]).drop("xp", "yp")
 
 
-def candidates(a: Cells, b: Cells, levels: list[int], scratch: Scratch, skip: int | None = None, k: int = 1) -> DataFrame:
+def candidates(a: Cells, b: Cells, levels: list[int], scratch: Scratch, skip: int | None = None, k: int = 1, floor: DataFrame | None = None) -> DataFrame:
     """set_id, xc, yc, ub at the finest level, and the Y boxes: the cells of Y that may hold one of the
     k nearest of some point of an X cell. With `skip` set, X cells that can't hold one of the
     skip + 1 farthest points go as well.
 
     A Y cell goes if its gap is over the X cell's upper bound. Lower bounds are by face of the X
     cell, the least over its Y cells first and the greatest over faces after; each X cell vouches
-    for one point, so the bar is the (skip + 1)-th of them."""
+    for one point, so the bar is the (skip + 1)-th of them, or `floor` (set_id, _floor: squared)
+    if that is higher."""
     d, pairs, above = a.d, None, None
     A, Bx = B.box("a", d), B.box("b", d)
     mine = Window.partitionBy("set_id", "xc")
@@ -112,7 +127,10 @@ def candidates(a: Cells, b: Cells, levels: list[int], scratch: Scratch, skip: in
         if skip is not None:
             bars = now.groupBy("set_id", "xc").agg(F.first("_lb").alias("_lb"))
             bars = bars.withColumn("_r", F.row_number().over(Window.partitionBy("set_id").orderBy(F.desc("_lb")))).filter(F.col("_r") == skip + 1) if skip else bars.groupBy("set_id").agg(F.max("_lb").alias("_lb"))
-            now = now.join(bars.select("set_id", F.col("_lb").alias("_bar")), "set_id", "left").filter(F.col("_bar").isNull() | (F.col("ub") >= F.col("_bar")))
+            bars = bars.select("set_id", F.col("_lb").alias("_bar"))
+            if floor is not None:
+                bars = bars.join(floor, "set_id", "left").select("set_id", F.greatest("_bar", F.col("_floor") * (1 - SLACK)).alias("_bar"))
+            now = now.join(bars, "set_id", "left").filter(F.col("_bar").isNull() | (F.col("ub") >= F.col("_bar")))
         keep = ["set_id", "xc", "yc", "ub", *[f"b{e}{i}" for e in ("lo", "hi") for i in range(d)]]
         pairs = scratch.put(now.select(*keep), f"kept{level}")
         scratch.drop(f"open{level}")
@@ -141,15 +159,24 @@ def _met(x: Cells, y: Cells, kept: DataFrame, k: int = 1, fold_x: bool = False)
     return own.join(other, ["set_id", "yc"]).select("set_id", "x_id", *coords(d), "y_id", B.point_dist2(B.columns("c", d), B.columns("yc", d)).alias("d2"))
 
 
-def nn_join(x: DataFrame, y: DataFrame, skip: int | None = None) -> DataFrame:
+def _sampled_floor(x: DataFrame, grid: Grid, scratch: Scratch) -> DataFrame:
+    """set_id, _floor: the greatest squared distance of a sample of X, which h can't be under."""
+    share = max(1, grid.most // SAMPLE)
+    some = Cells(x.filter(F.pmod(F.xxhash64("set_id", "pt_id"), F.lit(share)) == 0), grid.lo, grid.width, grid.levels, scratch, "s")
+    near = _met(some, grid.b, candidates(some, grid.b, grid.levels, scratch)).groupBy("set_id", "x_id").agg(F.min("d2").alias("d2"))
+    return scratch.put(near.groupBy("set_id").agg(F.max("d2").alias("_floor")), "floor")
+
+
+def nn_join(x: DataFrame, y: DataFrame, skip: int | None = None, sample_from: int = SAMPLE_FROM) -> DataFrame:
     """set_id, x_id, y_id, nn: the nearest point of Y of the group for every point of X (equals: the
     least y_id). With `skip`, only for points that may be among the skip + 1 farthest."""
     scratch = Scratch(x.sparkSession, "nn")
     built = cells(x, y, scratch)
     if built is None:
         return x.select("set_id", F.col("pt_id").alias("x_id"), F.lit(None).cast("long").alias("y_id"), F.lit(None).cast("double").alias("nn")).limit(0)
-    a, b, levels = built
-    near = _met(a, b, candidates(a, b, levels, scratch, skip), fold_x=skip == 0 and a.crowded).groupBy("set_id", "x_id", *coords(a.d)).agg(F.min(F.struct("d2", "y_id")).alias("m"))
+    a, b, levels = built.a, built.b, built.levels
+    floor = _sampled_floor(x, built, Scratch(x.sparkSession, "sample")) if skip == 0 and built.most >= sample_from else None
+    near = _met(a, b, candidates(a, b, levels, scratch, skip, floor=floor), fold_x=skip == 0 and a.crowded).groupBy("set_id", "x_id", *coords(a.d)).agg(F.min(F.struct("d2", "y_id")).alias("m"))
     return near.select("set_id", "x_id", F.col("m.y_id").alias("y_id"), F.sqrt("m.d2").alias("nn"))
 
 
@@ -159,7 +186,7 @@ def knn_join(x: DataFrame, y: DataFrame, k: int) -> DataFrame:
     built = cells(x, y, scratch)
     if built is None:
         return nn_join(x, y).withColumn("rank", F.lit(1))
-    a, b, levels = built
+    a, b, levels = built.a, built.b, built.levels
     met = _met(a, b, candidates(a, b, levels, scratch, None, k), k)
     ranked = met.withColumn("rank", F.row_number().over(Window.partitionBy("set_id", "x_id").orderBy("d2", "y_id"))).filter(F.col("rank") <= k)
     return ranked.select("set_id", "x_id", "rank", "y_id", F.sqrt("d2").alias("nn"))
@@ -190,7 +217,7 @@ def bounds_by_level(x: DataFrame, y: DataFrame) -> DataFrame:
     built = cells(x, y, scratch)
     if built is None:
         return x.select("set_id", F.lit(0).alias("level"), F.lit(None).cast("double").alias("lb"), F.lit(None).cast("double").alias("ub")).limit(0)
-    a, b, levels = built
+    a, b, levels = built.a, built.b, built.levels
     A, Bx, out = B.box("a", d), B.box("b", d), None
     for level in levels:
         met = a.side(0, "a", "xc").join(b.side(level, "b", "yc"), "set_id")
@@ -209,7 +236,7 @@ def extreme_pairs(x: DataFrame, y: DataFrame, k: int = 1, farthest: bool = False
     built = cells(one(x), one(y), scratch)
     if built is None or x.isEmpty() or y.isEmpty():
         return x.select(F.col("pt_id").alias("x_id"), F.col("pt_id").alias("y_id"), F.lit(0.0).alias("dist")).limit(0)
-    a, b, levels = built
+    a, b, levels = built.a, built.b, built.levels
     A, Bx, pairs, above = B.box("a", d), B.box("b", d), None, None
     for level in levels:
         now = _open(pairs, a, b, level, above).select("set_id", "xc", "yc", B.rect_gap2(A, Bx).alias("near"), B.rect_far2(A, Bx).alias("far"), F.lit(0.0).alias("ub"))

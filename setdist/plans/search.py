@@ -15,7 +15,8 @@ from setdist.functions import boxes as B
 from setdist.intask.collection import MODES, distance
 from setdist.intask.tree import Costs, Tree
 from setdist.operators.basic import set_boxes
-from setdist.operators.pairwise import MAX_GROUP_POINTS, check_sizes, pairwise
+from setdist.operators.pairwise import MAX_GROUP_POINTS, pairwise
+from setdist.plans import frontier
 from setdist.runtime import Scratch, ship_package
 from setdist.sources.points import coords, dims
 
@@ -46,38 +47,47 @@ class Report:
 class Searcher:
     """One query against a collection. Boxes with lower bounds are written once; each step takes the
     next sets by bound and compares them exactly, one set a task, in parallel. The query's points
-    are held by the driver and the tasks, and their number is checked; so is each set's."""
+    are then held by the driver and the tasks; if it or a set has more than `limit` points, the
+    frontier compares instead and nothing is held."""
 
-    def __init__(self, query: DataFrame, data: DataFrame, mode: str = "sym", method: str = "inc_gap", estimator: str = "face", batch: int = 16):
+    def __init__(self, query: DataFrame, data: DataFrame, mode: str = "sym", method: str = "inc_gap", estimator: str = "face", batch: int = 16, limit: int = MAX_GROUP_POINTS):
         self.spark, self.d, self.mode, self.method, self.batch, self.data = data.sparkSession, dims(data), mode, method, batch, data
         ship_package(self.spark)
-        held = query.select("pt_id", *coords(self.d)).orderBy("pt_id", *coords(self.d)).limit(MAX_GROUP_POINTS + 1).collect()
-        if len(held) > MAX_GROUP_POINTS:
-            raise ValueError(f"the query has over {MAX_GROUP_POINTS} points; compare by plans.frontier")
-        self.query = [[float(r[c]) for c in coords(self.d)] for r in held]
-        self.report = Report()
-        if not self.query:
-            self.known = None
+        self.report, self.known, names = Report(), None, coords(self.d)
+        self.points = query.select("pt_id", *names)
+        held = self.points.orderBy("pt_id", *names).limit(limit + 1).collect()
+        if not held:
             return
-        check_sizes(data)
-        lo, hi = [min(p[i] for p in self.query) for i in range(self.d)], [max(p[i] for p in self.query) for i in range(self.d)]
-        q = ([F.lit(v) for v in lo], [F.lit(v) for v in hi])
+        self.large = len(held) > limit or (data.groupBy("set_id").count().agg(F.max("count").alias("n")).first()["n"] or 0) > limit
+        self.query = [] if self.large else [[float(r[c]) for c in names] for r in held]
+        ends = self.points.agg(*B.box_aggregates(self.d)).first()
+        q = ([F.lit(ends[f"lo{i}"]) for i in range(self.d)], [F.lit(ends[f"hi{i}"]) for i in range(self.d)])
         bound = mode_bound2(q, B.box("", self.d), mode, estimator)
         self.known = Scratch(self.spark, "search").put(set_boxes(data).select("set_id", F.sqrt(bound).alias("lb")), "bounds")
 
-    def exact(self, ids: list, lbs: list[float] | None = None) -> list[tuple]:
-        """(set_id, distance) of the named sets."""
+    def compared(self, some: DataFrame) -> DataFrame:
+        """set_id, dist of the sets in `some` (set_id)."""
+        rest = self.data.join(some, "set_id", "left_semi")
+        if self.large:
+            q = some.crossJoin(self.points).select("set_id", "pt_id", *coords(self.d))
+            parts = ([frontier.directed(q, rest)] if self.mode != "to" else []) + ([frontier.directed(rest, q)] if self.mode != "from" else [])
+            both = parts[0] if len(parts) == 1 else parts[0].unionByName(parts[1])
+            return both.groupBy("set_id").agg(F.max("h").alias("dist"))
         key, names = self.data.schema["set_id"].dataType.simpleString(), coords(self.d)
-        some = self.spark.createDataFrame([(i,) for i in ids], f"set_id {key}")
         query, mode, method = self.query, self.mode, self.method
 
-        def compare(rows: pd.DataFrame) -> pd.DataFrame:
+        def compare(rows):
             import numpy as np
 
             points = rows.sort_values(["pt_id", *names])[names].to_numpy(float)
             return pd.DataFrame({"set_id": [rows["set_id"].iloc[0]], "dist": [distance(Tree(np.array(query)), Tree(points), mode, method, Costs())]})
 
-        got = self.data.join(F.broadcast(some), "set_id", "left_semi").groupBy("set_id").applyInPandas(compare, f"set_id {key}, dist double").collect()
+        return rest.groupBy("set_id").applyInPandas(compare, f"set_id {key}, dist double")
+
+    def exact(self, ids: list) -> list[tuple]:
+        """(set_id, distance) of the named sets, as many as a step takes."""
+        key = self.data.schema["set_id"].dataType.simpleString()
+        got = self.compared(F.broadcast(self.spark.createDataFrame([(i,) for i in ids], f"set_id {key}"))).collect()
         self.report.evaluated += len(got)
         return [(r["set_id"], r["dist"]) for r in got]
 
@@ -140,16 +150,7 @@ def traj_range(query: DataFrame, data: DataFrame, mode: str = "sym", eps: float
     s = Searcher(query, data, mode, **options)
     if s.known is None:
         return _result(data, []).select("set_id", "dist")
-    rest = data.join(s.known.filter(F.col("lb") <= eps).select("set_id"), "set_id", "left_semi")
-    q = data.sparkSession.createDataFrame([(0, n, *p) for n, p in enumerate(s.query)], "set_id long, pt_id long, " + ", ".join(f"{c} double" for c in coords(s.d)))
-    ids = rest.select("set_id").distinct()
-    parts = []
-    if mode in ("from", "sym"):
-        parts.append(pairwise(q, rest, ids.select(F.lit(0).cast("long").alias("x_set"), F.col("set_id").alias("y_set")), s.method).select(F.col("y_set").alias("set_id"), "h"))
-    if mode in ("to", "sym"):
-        parts.append(pairwise(rest, q, ids.select(F.col("set_id").alias("x_set"), F.lit(0).cast("long").alias("y_set")), s.method).select(F.col("x_set").alias("set_id"), "h"))
-    both = parts[0] if len(parts) == 1 else parts[0].unionByName(parts[1])
-    return both.groupBy("set_id").agg(F.max("h").alias("dist")).filter(F.col("dist") <= eps)
+    return s.compared(s.known.filter(F.col("lb") <= eps).select("set_id")).filter(F.col("dist") <= eps)
 
 
 def traj_knn_join(queries: DataFrame, data: DataFrame, mode: str = "sym", k: int = 3, method: str = "inc_gap") -> DataFrame:

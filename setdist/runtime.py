@@ -80,5 +80,11 @@ def ship_package(spark: SparkSession) -> None:
     sc._setdist_shipped = True
 
 
-def partitions(spark: SparkSession) -> int:
-    return int(spark.conf.get("spark.sql.shuffle.partitions"))
+def partitions(spark: SparkSession, rows: DataFrame | None = None, part_bytes: int = 256 << 20) -> int:
+    """Shuffle partitions of the session, or more if the plan's own estimate of `rows` needs them to keep
+    a part at `part_bytes`."""
+    least = int(spark.conf.get("spark.sql.shuffle.partitions"))
+    if rows is None:
+        return least
+    size = int(str(rows._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    return min(max(least, -(-size // part_bytes)), 1_000_000)

@@ -48,6 +48,13 @@ def test_frontier_edges(spark):
     assert frontier.directed(*far).first()["h"] == pytest.approx(math.sqrt(5))
 
 
+def test_a_sample_sets_the_first_bar(spark):
+    sets = walks(81, 2, 600)
+    x, y = frame(spark, {1: sets[0]}), frame(spark, {1: sets[1]})
+    with_, without = (frontier.nn_join(x, y, 0, sample_from=n).agg(F.max("nn").alias("h"), F.count("*").alias("n")).first() for n in (1, 10**9))
+    assert with_["h"] == without["h"] == pytest.approx(math.sqrt(A.brute(sets[0], sets[1]).max())) and with_["n"] <= without["n"]
+
+
 def test_frontier_with_crowds(spark):
     sets = walks(71, 2, 60)
     sets = {k: np.vstack([v, np.tile(v[:1], (1700, 1))]) for k, v in sets.items()}
@@ -126,6 +133,8 @@ def test_search(spark, mode):
     assert [r["dist"] for r in got] == pytest.approx([d for d, _ in sorted(want)[:4]]) and report.evaluated < report.total == 29
     near = sorted(want)[6][0] + 1e-9
     assert {r["set_id"] for r in search.traj_range(q, rest, mode, near).collect()} == {k for _, k in sorted(want)[:7]}
+    large = search.traj_search(q, rest.filter("set_id < 6"), mode, 2, limit=10).collect()
+    assert [r["dist"] for r in large] == pytest.approx([d for d, k in sorted(want) if k < 6][:2])
     it = search.traj_iter(q, rest, mode)
     assert next(it)[0] == sorted(want)[0][1] and next(it)[0] == sorted(want)[1][1]
     assert search.traj_search(q.limit(0), rest, mode).collect() == [] and search.traj_search(q, rest.limit(0), mode).collect() == []
