@@ -163,7 +163,8 @@ def write_tokens(docs: DataFrame, tokenizer_path: str, end_id: int, path: str, b
     ship_package(spark)
     scratch = Scratch(spark, "tokens")
     tie = F.xxhash64("text")
-    ordered = id_and_text(docs).repartitionByRange(partitions(spark), F.col("doc_id"), tie).sortWithinPartitions("doc_id", tie, "text")
+    base = id_and_text(docs)
+    ordered = base.repartitionByRange(partitions(spark, base), F.col("doc_id"), tie).sortWithinPartitions("doc_id", tie, "text")
     rows = ordered.select("doc_id", F.col("text").cast("binary").alias("text"))
     tokens = scratch.put(rows.mapInArrow(_tokenised(tokenizer_path, end_id), "doc_id long, shard int, start long, ids binary"), "tokens")
     # as many rows as the vocabulary has ids at most
@@ -206,7 +207,7 @@ def read_tokens(spark: SparkSession, path: str, digests: bool = False) -> DataFr
     counts = spark.read.parquet(f"{path}/table").orderBy("id").collect()
     ids, ns = [r["id"] for r in counts], [r["n"] for r in counts]
     blocks = spark.read.schema(_BLOCK_SCHEMA).parquet(f"{path}/blocks")
-    # a row a shard: as many as the writing session had shuffle partitions, whatever the input
+    # a row a shard, of 256 MB of input or more
     sizes = blocks.groupBy("shard").agg(F.sum("n_ids").alias("n")).orderBy("shard").collect()
     bases, total = [], 0
     for r in sizes:
