@@ -38,10 +38,23 @@ def mode_bound2(q: B.Box, s: B.Box, mode: str, estimator: str = "face") -> Colum
 
 @dataclass
 class Report:
-    """How many sets there are and how many were compared exactly."""
+    """How many sets there are, how many were read, and how many of those a few points ruled out."""
 
     total: int = 0
     evaluated: int = 0
+    abandoned: int = 0
+
+
+def sampled_bound(q, points, mode: str, size: int = 16) -> float:
+    """A lower bound of the mode's distance: the exact one of evenly chosen points of each side."""
+    import numpy as np
+
+    from setdist.functions import arrays as A
+
+    some = lambda x: x[:: max(1, len(x) // size)]
+    there = A.brute(some(q), points).max() if mode != "to" else 0.0
+    back = A.brute(some(points), q).max() if mode != "from" else 0.0
+    return float(np.sqrt(max(there, back)))
 
 
 class Searcher:
@@ -53,7 +66,7 @@ class Searcher:
     def __init__(self, query: DataFrame, data: DataFrame, mode: str = "sym", method: str = "inc_gap", estimator: str = "face", batch: int = 16, limit: int = MAX_GROUP_POINTS):
         self.spark, self.d, self.mode, self.method, self.batch, self.data = data.sparkSession, dims(data), mode, method, batch, data
         ship_package(self.spark)
-        self.report, self.known, names = Report(), None, coords(self.d)
+        self.report, self.known, names, self.k, self.ceiling = Report(), None, coords(self.d), None, float("inf")
         self.points = query.select("pt_id", *names)
         held = self.points.orderBy("pt_id", *names).limit(limit + 1).collect()
         if not held:
@@ -74,22 +87,26 @@ class Searcher:
             both = parts[0] if len(parts) == 1 else parts[0].unionByName(parts[1])
             return both.groupBy("set_id").agg(F.max("h").alias("dist"))
         key, names = self.data.schema["set_id"].dataType.simpleString(), coords(self.d)
-        query, mode, method = self.query, self.mode, self.method
+        query, mode, method, ceiling = self.query, self.mode, self.method, self.ceiling
 
         def compare(rows):
             import numpy as np
 
-            points = rows.sort_values(["pt_id", *names])[names].to_numpy(float)
-            return pd.DataFrame({"set_id": [rows["set_id"].iloc[0]], "dist": [distance(Tree(np.array(query)), Tree(points), mode, method, Costs())]})
+            points, q = rows.sort_values(["pt_id", *names])[names].to_numpy(float), np.array(query)
+            if ceiling < float("inf") and sampled_bound(q, points, mode) > ceiling * (1 + 1e-12):
+                return pd.DataFrame({"set_id": [rows["set_id"].iloc[0]], "dist": [float("inf")]})
+            return pd.DataFrame({"set_id": [rows["set_id"].iloc[0]], "dist": [distance(Tree(q), Tree(points), mode, method, Costs())]})
 
         return rest.groupBy("set_id").applyInPandas(compare, f"set_id {key}, dist double")
 
     def exact(self, ids: list) -> list[tuple]:
-        """(set_id, distance) of the named sets, as many as a step takes."""
+        """(set_id, distance) of the named sets, as many as a step takes, less those over the ceiling."""
         key = self.data.schema["set_id"].dataType.simpleString()
         got = self.compared(F.broadcast(self.spark.createDataFrame([(i,) for i in ids], f"set_id {key}"))).collect()
         self.report.evaluated += len(got)
-        return [(r["set_id"], r["dist"]) for r in got]
+        found = [(r["set_id"], r["dist"]) for r in got if r["dist"] < float("inf")]
+        self.report.abandoned += len(got) - len(found)
+        return found
 
     def steps(self) -> Iterator[tuple[list[tuple], float]]:
         """Batches of exact results with the least bound not looked at yet (infinite at the end)."""
@@ -112,9 +129,13 @@ class Searcher:
     def browse(self) -> Iterator[tuple]:
         """(set_id, distance) in increasing distance, equals by set_id, each once it is certain."""
         held: list = []
+        best: list[float] = []
         for found, least in self.steps():
             for i, dist in found:
                 heapq.heappush(held, (dist, i))
+            if self.k:  # only the k best are asked for: what is over the k-th so far can't be one
+                best = sorted([*best, *(dist for _, dist in found)])[: self.k]
+                self.ceiling = best[-1] if len(best) == self.k else float("inf")
             while held and held[0][0] < least:
                 dist, i = heapq.heappop(held)
                 yield i, dist
@@ -135,13 +156,14 @@ def _result(data: DataFrame, rows: list[tuple]) -> DataFrame:
 def traj_search(query: DataFrame, data: DataFrame, mode: str = "sym", k: int = 10, report: Report | None = None, **options) -> DataFrame:
     """rank, set_id, dist of the k sets at the least distance: from the query, to it, or both."""
     s = Searcher(query, data, mode, **options)
+    s.k = k
     rows = []
     for row in s.browse():
         rows.append(row)
         if len(rows) == k:
             break
     if report is not None:
-        report.total, report.evaluated = s.report.total, s.report.evaluated
+        report.total, report.evaluated, report.abandoned = s.report.total, s.report.evaluated, s.report.abandoned
     return _result(data, rows)
 
 

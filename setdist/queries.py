@@ -263,8 +263,8 @@ def _(spark, sf):
     for estimator, k in (("face", 1), ("face", 10), ("gap", 10), ("none", 10)):
         report = search.Report()
         search.traj_search(_one(every, QUERY), every.filter(F.col("set_id") != QUERY), "sym", k, report, estimator=estimator)
-        rows.append((estimator, k, report.evaluated, report.total))
-    return spark.createDataFrame(rows, "estimator string, k int, evaluated long, total long")
+        rows.append((estimator, k, report.evaluated, report.abandoned, report.total))
+    return spark.createDataFrame(rows, "estimator string, k int, evaluated long, abandoned long, total long")
 
 
 # joins
