@@ -239,9 +239,9 @@ _searching("traj_search_to", "events", "to", 10)
 _searching("traj_search_from_events", "events", "from", 10)
 
 
-@query("traj_search_orders", O.search(O.POINTS["orders"].replace("FROM orders", "FROM orders WHERE o_custkey <= 300"), "1", "to", 5))
+@query("traj_search_orders", O.search(O.POINTS["orders"], "1", "to", 5))
 def _(spark, sf):
-    every = P.orders(spark, sf).filter("set_id <= 300")
+    every = P.orders(spark, sf)
     return rounded(search.traj_search(_one(every, 1), every.filter("set_id <> 1"), "to", 5), "dist")
 
 
@@ -251,10 +251,10 @@ def _(spark, sf):
     return rounded(search.traj_range(_one(every, QUERY), every.filter(F.col("set_id") != QUERY), "sym", 150.0), "dist")
 
 
-@query("traj_knn_join", f"WITH p AS ({O.POINTS['conversations']} WHERE conv_id < 60), h AS (SELECT x.s AS xs, y.s AS ys, x.p, min({O.dist()}) AS nn FROM p x JOIN p y ON x.s <> y.s GROUP BY 1, 2, 3), d AS (SELECT xs, ys, max(nn) AS h FROM h GROUP BY 1, 2), m AS (SELECT a.xs AS q_id, a.ys AS set_id, greatest(a.h, b.h) AS dist FROM d a JOIN d b ON a.xs = b.ys AND a.ys = b.xs WHERE a.xs < 10), r AS (SELECT *, row_number() OVER (PARTITION BY q_id ORDER BY dist, set_id) AS rank FROM m) SELECT q_id, rank, set_id, round(dist, 6) AS dist FROM r WHERE rank <= 3")
+@query("traj_knn_join", f"WITH p AS ({O.POINTS['conversations']}), h AS (SELECT x.s AS xs, y.s AS ys, x.p, min({O.dist()}) AS nn FROM p x JOIN p y ON x.s <> y.s GROUP BY 1, 2, 3), d AS (SELECT xs, ys, max(nn) AS h FROM h GROUP BY 1, 2), m AS (SELECT a.xs AS q_id, a.ys AS set_id, greatest(a.h, b.h) AS dist FROM d a JOIN d b ON a.xs = b.ys AND a.ys = b.xs), r AS (SELECT *, row_number() OVER (PARTITION BY q_id ORDER BY dist, set_id) AS rank FROM m) SELECT q_id, rank, set_id, round(dist, 6) AS dist FROM r WHERE rank <= 3")
 def _(spark, sf):
-    every = P.conversations(spark, sf).filter("set_id < 60")
-    return rounded(search.traj_knn_join(every.filter("set_id < 10"), every, "sym", 3), "dist")
+    every = P.conversations(spark, sf)
+    return rounded(search.traj_knn_join(every, every, "sym", 3), "dist")
 
 
 @query("search_pruning")
@@ -316,9 +316,9 @@ def _(spark, sf):
     return relational.boxes_meet(P.customers(spark, sf), 2.5, 4.0)
 
 
-@query("traj_time_overlap", f"WITH p AS ({O.POINTS['orders'].replace('FROM orders', 'FROM orders WHERE o_custkey <= 80')}), r AS (SELECT s, min(c0) AS lo, max(c0) AS hi FROM p GROUP BY 1) SELECT a.s AS a_set, b.s AS b_set, round(greatest(a.lo, b.lo), 6) AS lo, round(least(a.hi, b.hi), 6) AS hi FROM r a JOIN r b ON a.s <> b.s AND a.lo <= b.hi AND b.lo <= a.hi")
+@query("traj_time_overlap", f"WITH p AS ({O.POINTS['orders']}), r AS (SELECT s, min(c0) AS lo, max(c0) AS hi FROM p GROUP BY 1) SELECT a.s AS a_set, b.s AS b_set, round(greatest(a.lo, b.lo), 6) AS lo, round(least(a.hi, b.hi), 6) AS hi FROM r a JOIN r b ON a.s <> b.s AND a.lo <= b.hi AND b.lo <= a.hi")
 def _(spark, sf):
-    x = P.orders(spark, sf).filter("set_id <= 80")
+    x = P.orders(spark, sf)
     return rounded(relational.traj_time_overlap(x, x, 30.0), "lo", "hi")
 
 
@@ -491,10 +491,13 @@ _set_op("set_except", "EXCEPT ALL", lambda a, b: a.exceptAll(b))
 _set_op("set_union", "UNION ALL", lambda a, b: a.unionByName(b))
 
 
-@query("distance_matrix", O.nearest(_EV, "SELECT a.s AS xs, b.s AS ys FROM (SELECT DISTINCT s FROM p WHERE s < 4) a, (SELECT DISTINCT s FROM p WHERE s < 4) b WHERE a.s <> b.s") + ", d AS (SELECT xs, ys, max(nn) AS h FROM nn GROUP BY 1, 2) SELECT xs AS x_set, " + ", ".join(f"round(max(CASE WHEN ys = {k} THEN h END), 6) AS \"{k}\"" for k in range(4)) + " FROM d GROUP BY 1")
+@query("distance_matrix", O.nearest(_EV, O.ALL) + ", d AS (SELECT xs AS x_set, ys, round(max(nn), 6) AS h FROM nn GROUP BY 1, 2) SELECT * FROM (PIVOT d ON ys USING max(h) GROUP BY x_set)")
 def _(spark, sf):
-    x = P.events(spark, sf).filter("set_id < 4")
-    return rounded(relational.distance_matrix(pairwise(x, x, basic.all_pairs(x)), [0, 1, 2, 3]), "0", "1", "2", "3")
+    x = P.events(spark, sf)
+    # the columns of the result, so the driver names them all
+    ids = [r["set_id"] for r in x.select("set_id").distinct().orderBy("set_id").collect()]
+    h = rounded(auto.directed(x, basic.all_pairs(x)), "h")
+    return relational.distance_matrix(h, ids)
 
 
 @query("ranked_distances", O.nearest(_EV, O.listed(5)) + " SELECT xs AS x_set, ys AS y_set, xp AS x_id, rank() OVER w AS rnk, dense_rank() OVER w AS dense, ntile(4) OVER (PARTITION BY xs, ys ORDER BY nn DESC, xp) AS quarter, round(percent_rank() OVER w, 6) AS share FROM nn WINDOW w AS (PARTITION BY xs, ys ORDER BY nn DESC)")
