@@ -362,7 +362,7 @@ _covering("coverage_sets", " SELECT region, nation, round(max(nn), 6) AS h, coun
 @query("route_replacement", O.nearest(O.POINTS["parts"], O.ALL) + ", d AS (SELECT xs, ys, max(nn) AS h FROM nn GROUP BY 1, 2) SELECT a.xs AS a, a.ys AS b, round(a.h, 6) AS h_ab, round(b.h, 6) AS h_ba, round(greatest(a.h, b.h), 6) AS h FROM d a JOIN d b ON a.xs = b.ys AND a.ys = b.xs WHERE a.xs < a.ys")
 def _(spark, sf):
     x = P.parts(spark, sf)
-    d = pairwise(x, x, basic.all_pairs(x))
+    d = auto.directed(x, basic.all_pairs(x))
     back = d.select(F.col("x_set").alias("b"), F.col("y_set").alias("a"), F.col("h").alias("h_ba"))
     both = d.select(F.col("x_set").alias("a"), F.col("y_set").alias("b"), F.col("h").alias("h_ab")).join(back, ["a", "b"]).filter("a < b")
     return rounded(both.withColumn("h", F.greatest("h_ab", "h_ba")), "h_ab", "h_ba", "h")
@@ -391,10 +391,12 @@ _sweep("resample_sweep_x", True)
 _sweep("resample_sweep_y", False)
 
 
-def _every_pair(name: str, source: str, method: str = "inc_gap"):
+def _every_pair(name: str, source: str):
+    """Of sets that grow with the table, so the plan goes by their sizes."""
+
     def run(spark, sf):
         x = getattr(P, source)(spark, sf)
-        return rounded(pairwise(x, x, basic.all_pairs(x), method), "h")
+        return rounded(auto.directed(x, basic.all_pairs(x)), "h")
 
     query(name, O.directed(O.POINTS[source], O.ALL))(run)
 
