@@ -53,11 +53,13 @@ def exact_duplicates(docs: DataFrame, keep: str = "min", digest: Callable[[Colum
 
 def without_exact_duplicates(docs: DataFrame, keep: str = "min") -> DataFrame:
     """`docs` with all its columns, less the rows that exact_duplicates() does not keep. Of rows that
-    repeat both doc_id and text one stays; only such rows are gathered for that."""
+    repeat both doc_id and text one stays; only such rows are gathered for that. Rows go by doc_id and
+    text, so another text under the same doc_id is judged by itself and a null doc_id like any other."""
     scratch = Scratch(docs.sparkSession, "kept")
     told = scratch.put(exact_duplicates(docs, keep).select("doc_id", "kept", "text_sha256"), "told")
-    gone = told.filter("not kept").select(F.col("doc_id").alias("_gone"))
-    left = docs.join(gone, docs["doc_id"] == F.col("_gone"), "left_anti")
+    gone = told.filter("not kept").select(F.col("doc_id").alias("_gone"), F.col("text_sha256").alias("_key")).distinct()
+    key = F.sha2(F.coalesce(docs["text"], F.lit("")).cast("binary"), 256)
+    left = docs.join(gone, docs["doc_id"].eqNullSafe(F.col("_gone")) & (key == F.col("_key")), "left_anti")
     again = scratch.put(told.filter("kept").groupBy("doc_id", "text_sha256").count().filter("count > 1").select(F.col("doc_id").alias("_again")).distinct(), "again")
     if again.isEmpty():
         return left

@@ -22,7 +22,7 @@ def kept_by_force(rows):
     for k, r in top.items():
         if rows[k][0] is not None:
             least[r] = min(least.get(r, rows[k][0]), rows[k][0])
-    return sorted(((i, t) for k, (i, t) in enumerate(rows) if i is None or i == least[top[k]]), key=str)
+    return sorted(((i, t) for k, (i, t) in enumerate(rows) if i == least.get(top[k])), key=str)
 
 
 def words(seed, n):
