@@ -30,13 +30,14 @@ def heavy_bound(rows: int) -> int:
     return max(HEAVY_ROWS, -(-rows // HEAVY_SHARE))
 
 
-def salted_pair(left: DataFrame, groups: DataFrame, key: str, size: str, rows: int, by: str) -> tuple[DataFrame, DataFrame]:
+def salted_pair(left: DataFrame, groups: DataFrame, key: str, size: str, rows: int) -> tuple[DataFrame, DataFrame]:
     """`left` and `groups` (a row a key, with its number of rows) with a column `salt` to join on
-    beside the key. Rows of heavy keys are dealt to SALTS parts, so no task gets a whole hot group.
+    beside the key. Rows of heavy keys are dealt to SALTS parts by their place, so no task gets a whole hot
+    group, even one of equal rows. `left` must read files, so that a row has the same place each time.
     `rows` bounds the rows of `left`; so at most HEAVY_SHARE keys are heavy, and they are broadcast."""
     bound = heavy_bound(rows)
     heavy = groups.filter(F.col(size) >= bound).select(F.col(key).alias("_heavy"))
-    salt = F.when(F.col("_heavy").isNotNull(), F.pmod(F.xxhash64(F.col(by), F.lit(7)), F.lit(SALTS)).cast("int")).otherwise(F.lit(0))
+    salt = F.when(F.col("_heavy").isNotNull(), F.pmod(F.monotonically_increasing_id(), F.lit(SALTS)).cast("int")).otherwise(F.lit(0))
     dealt = left.join(F.broadcast(heavy), left[key] == F.col("_heavy"), "left").withColumn("salt", salt).drop("_heavy")
     parts = F.when(F.col(size) >= bound, F.sequence(F.lit(0), F.lit(SALTS - 1))).otherwise(F.array(F.lit(0)))
     return dealt, groups.withColumn("salt", F.explode(parts))

@@ -1,8 +1,11 @@
-"""Connected components by alternating star joins over written tables."""
+"""Connected components by alternating star joins over written tables, and the links they need of
+rows that meet in buckets."""
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from collections.abc import Callable
+
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from setdist.runtime import Scratch
@@ -19,6 +22,7 @@ def components(edges: DataFrame, scratch: Scratch, rounds: int = 60) -> DataFram
     number of rounds grows with the logarithm of the longest path. It ends when no edge changes,
     known by a count and a sum of hashes, so one row comes to the driver a round. The least
     neighbour of each node is written before it is joined, so Spark may split a hub's rows."""
+    scratch = Scratch(scratch.spark, "components")
     now, seen = scratch.put(edges.filter("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct(), "edges0"), None
     for k in range(rounds):
         full = _both(now)
@@ -38,3 +42,34 @@ def components(edges: DataFrame, scratch: Scratch, rounds: int = 60) -> DataFram
     else:
         raise RuntimeError(f"components did not settle in {rounds} rounds")
     return now.select(F.col("a").alias("node"), F.col("b").alias("root")).unionByName(now.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct())
+
+
+def bucket_links(members: DataFrame, probes: DataFrame | None, verify: Callable[[DataFrame], DataFrame], scratch: Scratch, tag: str, fits: Callable[[Column, Column], Column] | None = None, more: DataFrame | None = None) -> DataFrame:
+    """(a, b): links with the same components as all pairs of a member (k, a) and a probe (k, b) of one bucket k
+    that `verify` lets through; without `probes` the members are their own. The pairs of `more` are verified too.
+
+    Of a group of like rows not every pair is formed. First each probe meets the least member of its buckets.
+    Then only rows of different components by then meet: a join names the other components of the bucket, and a
+    second one their members, so rows that belong together already cost a row each. `members` and `probes` may
+    have a struct `x` on which `fits` rules pairs out in the second step."""
+    own, rest = probes is None, ["x"] if fits else []
+    probes = members.withColumnRenamed("a", "b") if own else probes
+    spans = members.groupBy("k").agg(F.min("a").alias("lo"), F.max("a").alias("hi"))
+    spans = scratch.put(spans.filter("lo <> hi") if own else spans, f"{tag}spans")
+    # probes are larger by far than the table they are made of, by whose size Spark would judge
+    met = probes.hint("merge").join(spans.hint("merge"), "k").filter("lo <> hi or lo <> b").select("k", "b", *rest, "lo")
+    met = scratch.put(met, f"{tag}met")
+    scratch.drop(f"{tag}spans")
+    pairs = met.filter("lo <> b").select(F.least("lo", "b").alias("a"), F.greatest("lo", "b").alias("b"))
+    first = scratch.put(verify((pairs if more is None else pairs.unionByName(more)).distinct()), f"{tag}first")
+    roots = scratch.put(components(first, scratch), f"{tag}roots")
+
+    inside = met.select("k", F.col("b").alias("a"), *rest) if own else members.join(met.select("k").distinct(), "k", "left_semi")
+    rooted = lambda rows, c: rows.join(roots, rows[c] == roots["node"], "left").withColumn("own", F.coalesce("root", F.col(c))).drop("node", "root")
+    left = scratch.put(rooted(inside, "a").withColumnRenamed("own", "other"), f"{tag}inside")
+    sides = left.select("k", "other").distinct()
+    apart = rooted(met.drop("lo"), "b").join(sides, "k").filter(F.col("other") > F.col("own") if own else F.col("other") != F.col("own"))
+    meet = apart.withColumnRenamed("x", "y").join(left, ["k", "other"])
+    meet = meet.filter(fits(F.col("x"), F.col("y"))) if fits else meet
+    second = scratch.put(verify(meet.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()), f"{tag}second")
+    return first.unionByName(second)

@@ -33,13 +33,13 @@ def exact_duplicates(docs: DataFrame, keep: str = "min", digest: Callable[[Colum
     hashed = base.withColumn("h", digest(F.col("text")))
     groups = scratch.put(hashed.groupBy("h").agg(F.count("*").alias("n"), best("doc_id").alias("keep_id")).filter("n > 1"), "groups")
     rows = base.count()
-    members, parts = salted_pair(hashed.select("doc_id", "h", "text"), groups, "h", "n", rows, "doc_id")
+    members, parts = salted_pair(hashed.select("doc_id", "h", "text"), groups, "h", "n", rows)
     ends = [F.min("lo").alias("lo"), F.max("hi").alias("hi")]
     several = members.join(parts.select("h", "salt"), ["h", "salt"], "left_semi").select("h", "salt", F.col("text").alias("lo"), F.col("text").alias("hi"))
     mixed = scratch.put(several.groupBy("h", "salt").agg(*ends).groupBy("h").agg(*ends).filter("lo <> hi").select("h"), "mixed")
 
     light = hashed.select("doc_id", "h", F.sha2(F.col("text").cast("binary"), 256).alias("text_sha256"))
-    left, right = salted_pair(light, groups, "h", "n", rows, "doc_id")
+    left, right = salted_pair(light, groups, "h", "n", rows)
     clean = left.join(right, ["h", "salt"], "left")
     if not mixed.isEmpty():
         clean = clean.join(mixed, "h", "left_anti")

@@ -70,7 +70,7 @@ def linked(messages: DataFrame) -> DataFrame:
     asked = quotes.groupBy("k").agg(F.count("*").alias("n"))
     owners = split.filter("level = 0").groupBy("k").agg(F.min("turn").alias("from_turn"))
     sources = scratch.put(owners.join(asked, "k"), "sources")
-    left, right = salted_pair(quotes, sources, "k", "n", quotes.count(), "turn")
+    left, right = salted_pair(quotes, sources, "k", "n", quotes.count())
     found = scratch.put(left.join(right, ["k", "salt"]).filter("from_turn < turn").select("conv_id", "turn", "level", "times", "from_turn"), "found")
 
     votes = found.groupBy("conv_id", "turn", "from_turn").agg(F.sum("times").alias("times"), F.sum(F.when(F.col("level") == 1, F.col("times")).otherwise(0)).alias("direct"))

@@ -46,7 +46,7 @@ def place(docs: DataFrame, shards: int = SHARDS, rounds: int = ROUNDS) -> DataFr
     quota = [total // shards + (s < total % shards) for s in range(shards)]
     capacity = total // shards
     groups = scratch.put(facts.groupBy("g").agg(F.count("*").alias("n")).filter("n > 1"), "groups")
-    left, right = salted_pair(facts, groups, "g", "n", total, "doc_id")
+    left, right = salted_pair(facts, groups, "g", "n", total)
     piece_rows = max(1, capacity // PIECE_SHARE)
     pieces = F.ceil(F.col("n") / piece_rows)
     piece = F.when(F.col("n").isNotNull(), F.xxhash64("g", F.when(pieces > 1, F.pmod(F.xxhash64("doc_id", F.lit(3)), pieces)).otherwise(F.lit(0))))
@@ -57,7 +57,7 @@ def place(docs: DataFrame, shards: int = SHARDS, rounds: int = ROUNDS) -> DataFr
     start = marked.filter("piece is not null").groupBy("piece", "shard").agg(F.count("*").alias("n"))
     final = scratch.put(settle(scratch.put(start, "start"), capacity, shards, scratch, rounds), "final")
     at = F.when(F.col("piece").isNotNull(), F.xxhash64("piece", "shard")).otherwise(F.xxhash64("doc_id", F.lit(13)))
-    a, b = salted_pair(marked.withColumn("at", at), final.withColumn("at", F.xxhash64("piece", "shard")), "at", "n", total, "doc_id")
+    a, b = salted_pair(marked.withColumn("at", at), final.withColumn("at", F.xxhash64("piece", "shard")), "at", "n", total)
     moved = a.join(b.select("at", "salt", "piece", "shard", "to"), ["at", "salt", "piece", "shard"], "left").select("doc_id", "size", "text_crc32", F.coalesce("to", "shard").alias("shard"), F.col("piece").isNull().cast("int").alias("single"))
     return _filled(moved, quota, shards, scratch)
 

@@ -9,12 +9,18 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from setdist.llm.common import id_and_text, salted_pair
-from setdist.llm.components import components
+from setdist.llm.components import bucket_links, components
 from setdist.runtime import Scratch, ship_package
 
 SHINGLE, SEED, DISTANCE = 4, 42, 4
 
 
+def majority(hashes: np.ndarray) -> int:
+    """The bits that more than half of the 64-bit hashes have; 0 of none."""
+    votes = np.unpackbits(hashes.astype("<u8").view(np.uint8).reshape(-1, 8), axis=1, bitorder="little").sum(0, dtype=np.int64)
+    return int(np.packbits(votes * 2 > len(hashes), bitorder="little").view("<u8")[0])
+
+
 def fingerprint(text: bytes, shingle: int = SHINGLE) -> int:
     """Of UTF-8 bytes: A-Z lower-cased, words between ASCII white space, XXH64 of each shingle of
     words; a bit is set if more than half of the hashes have it. No words: 0."""
@@ -109,15 +115,23 @@ class Ring:
         return out
 
 
-def links(unique: DataFrame, distance: int = DISTANCE) -> DataFrame:
-    """(a, b), a < b: all pairs of the distinct fingerprints `fp` of `unique` within `distance`, each
-    as often as its chains have keys."""
+def links(unique: DataFrame, scratch: Scratch, distance: int = DISTANCE) -> DataFrame:
+    """(a, b), a < b: pairs of the distinct fingerprints `fp` of `unique` within `distance`, enough of them for the
+    components of all: those of a dense group are not all listed."""
     ring = Ring(distance)
-    left = unique.select(F.col("fp").alias("a"), F.explode(ring.keys(F.col("fp"), False)).alias("k"))
-    right = unique.select(F.col("fp").alias("b"), F.explode(ring.keys(F.col("fp"), True)).alias("k"))
-    # both sides are larger by far than the table they are made of, by whose size Spark would judge
-    near = left.hint("merge").join(right.hint("merge"), "k").filter(F.col("a") < F.col("b"))
-    return near.filter(ring.chained(F.col("a").bitwiseXOR(F.col("b")))).select("a", "b")
+    members = unique.select(F.col("fp").alias("a"), F.explode(ring.keys(F.col("fp"), False)).alias("k"))
+    probes = unique.select(F.col("fp").alias("b"), F.explode(ring.keys(F.col("fp"), True)).alias("k"))
+    return bucket_links(members, probes, lambda pairs: pairs.filter(ring.chained(F.col("a").bitwiseXOR(F.col("b")))), scratch, "ring")
+
+
+def named_components(unique: DataFrame, edges: DataFrame, scratch: Scratch, key: str, name: str) -> DataFrame:
+    """(key, n, name): of each node of `unique` (key, n, name) that has links or copies, the least name of its component."""
+    roots = scratch.put(components(edges, scratch), "roots").withColumnRenamed("node", "_at")
+    rooted = unique.join(roots, unique[key] == roots["_at"]).select(key, "root", name, "n")
+    least = scratch.put(rooted.groupBy("root").agg(F.min(name).alias(name)), "least")
+    linked = rooted.drop(name).join(least, "root").select(key, name, "n")
+    copies = unique.join(roots, unique[key] == roots["_at"], "left_anti").filter("n > 1").select(key, name, "n")
+    return scratch.put(linked.unionByName(copies), "groups")
 
 
 def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, distance: int = DISTANCE) -> DataFrame:
@@ -130,19 +144,9 @@ def near_duplicates(docs: DataFrame, shingle: int = SHINGLE, distance: int = DIS
     all are null. Other columns are not read."""
     spark, scratch = docs.sparkSession, Scratch(docs.sparkSession, "simhash")
     prints = scratch.put(fingerprints(docs, shingle), "prints")
-    unique = scratch.put(prints.groupBy("fp").agg(F.min("doc_id").alias("lo"), F.count("*").alias("n")), "unique")
-    edges = scratch.put(links(unique, distance), "links")
-    roots = scratch.put(components(edges, scratch), "roots")
-    rooted = unique.join(roots, unique["fp"] == roots["node"]).select("fp", "root", "lo", "n")
-    named = rooted.join(rooted.groupBy("root").agg(F.min("lo").alias("component_id")), "root").select("fp", "component_id", "n")
-    copies = unique.join(roots, unique["fp"] == roots["node"], "left_anti").filter("n > 1").select("fp", F.col("lo").alias("component_id"), "n")
-    groups = scratch.put(named.unionByName(copies), "groups")
-    left, right = salted_pair(prints, groups, "fp", "n", prints.count(), "doc_id")
+    unique = scratch.put(prints.groupBy("fp").agg(F.min("doc_id").alias("component_id"), F.count("*").alias("n")), "unique")
+    edges = scratch.put(links(unique, scratch, distance), "links")
+    groups = named_components(unique, edges, scratch, "fp", "component_id")
+    left, right = salted_pair(prints, groups, "fp", "n", prints.count())
     joined = left.join(right, ["fp", "salt"], "left")
     return joined.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), F.coalesce("component_id", "doc_id").alias("component_id"))
-
-
-def one_of_each(docs: DataFrame, shingle: int = SHINGLE, distance: int = DISTANCE) -> DataFrame:
-    """`docs` with all its columns, less those whose component has a smaller doc_id."""
-    gone = near_duplicates(docs, shingle, distance).filter("doc_id <> component_id").select(F.col("doc_id").alias("_gone"))
-    return docs.join(gone, docs["doc_id"] == F.col("_gone"), "left_anti")

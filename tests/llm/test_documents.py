@@ -1,6 +1,7 @@
 """Operators on documents against plain brute force, on odd rows as well as on the given tables."""
 
 import hashlib
+import itertools
 import random
 import re
 import zlib
@@ -295,8 +296,9 @@ def roots(nodes, edges):
 
 
 @pytest.mark.parametrize("distance", [1, 3, 4, 6])
-def test_pigeonring_finds_all_pairs(spark, distance):
+def test_pigeonring_links_all_components(spark, distance):
     from setdist.llm.simhash import links
+    from setdist.runtime import Scratch
 
     pick = random.Random(distance)
     prints = {pick.getrandbits(64) for _ in range(40)} | {0}
@@ -307,14 +309,26 @@ def test_pigeonring_finds_all_pairs(spark, distance):
             prints.add(f)
     signed = lambda x: x - (1 << 64) if x >> 63 else x
     unique = spark.createDataFrame([(signed(x),) for x in prints], "fp long")
-    got = {(r["a"], r["b"]) for r in links(unique, distance).collect()}
-    assert got == {(min(signed(a), signed(b)), max(signed(a), signed(b))) for a in prints for b in prints if a < b and bin(a ^ b).count("1") <= distance}
+    got = [(r["a"], r["b"]) for r in links(unique, Scratch(spark, "test"), distance).collect()]
+    near = {(min(signed(a), signed(b)), max(signed(a), signed(b))) for a in prints for b in prints if a < b and bin(a ^ b).count("1") <= distance}
+    assert set(got) <= near
+    nodes = [signed(x) for x in prints]
+    assert roots(nodes, got) == roots(nodes, near)
+
+
+def test_a_dense_group_is_not_listed_by_pairs(spark):
+    from setdist.llm.simhash import links
+    from setdist.runtime import Scratch
+
+    prints = [sum(1 << b for b in some) for n in range(3) for some in itertools.combinations(range(3, 60, 3), n)]  # all within 4 bits
+    got = [(r["a"], r["b"]) for r in links(spark.createDataFrame([(x,) for x in prints], "fp long"), Scratch(spark, "test")).collect()]
+    assert len(set(roots(prints, got).values())) == 1 and len(got) < 20 * len(prints) < len(prints) ** 2 / 8
 
 
 def test_near_duplicates(spark, sf_dir):
     import xxhash
 
-    from setdist.llm.simhash import near_duplicates, one_of_each
+    from setdist.llm.simhash import near_duplicates
 
     rows = [r for r in ODD if r[0] is not None] + [(100 + i, t) for i, t in documents(spark, sf_dir)] + [(900 + i, " ".join(f"w{j}" for j in range(400) if j != 5 * i)) for i in range(40)] + [(2000 + i, "hot") for i in range(700)]
     prints = {}
@@ -330,6 +344,4 @@ def test_near_duplicates(spark, sf_dir):
         least[top[f]] = min(least[top[f]], first[f])
     got = {(r["doc_id"], r["fingerprint"], r["component_id"]) for r in near_duplicates(frame(spark, rows)).collect()}
     assert got == {(i, f"{prints[i]:016x}", least[top[prints[i]]]) for i, _ in rows}
-    kept = one_of_each(frame(spark, rows))
-    assert {r["doc_id"] for r in kept.collect()} == {least[top[prints[i]]] for i, _ in rows} and kept.columns == SCHEMA_NAMES
     assert near_duplicates(frame(spark, [])).collect() == []

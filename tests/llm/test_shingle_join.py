@@ -50,6 +50,24 @@ def test_stage_equals_brute_force(spark, monkeypatch):
     assert corpus_pipeline.near(spark, docs.limit(0), "").collect() == []
 
 
+def test_odd_ids(spark):
+    rows = [(3, "b c"), (5, "a"), (5, "b c"), (None, "b c"), (None, "b c"), (None, "d e"), (None, "D E"), (7, "A"), (8, "x"), (8, "X")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    got = sorted(((r["doc_id"], r["text"]) for r in corpus_pipeline.near(spark, docs, "").collect()), key=str)
+    assert got[:2] == [(3, "b c"), (5, "a")] and len(got) == 4
+    assert got[2][0] == 8 and got[2][1] in "xX" and got[3][0] is None and got[3][1].lower() == "d e"
+
+
+def test_a_large_group_costs_a_comparison_a_member(spark, monkeypatch):
+    from setdist.llm import components
+
+    base, listed, true = words(9, 300), [], components.bucket_links
+    docs = spark.createDataFrame([(k, " ".join([*base[: k % 290], f"z{k}", *base[k % 290 :]])) for k in range(300)], "doc_id long, text string")
+    monkeypatch.setattr(shingle_join, "bucket_links", lambda members, probes, verify, *rest: true(members, probes, lambda pairs: (listed.append(pairs.count()), verify(pairs))[1], *rest))
+    assert [r["doc_id"] for r in corpus_pipeline.near(spark, docs, "").collect()] == [0]
+    assert sum(listed) < 300 * 60 < 300 * 299 / 2
+
+
 def test_stage_on_given_documents(spark, sf_dir):
     docs = table(spark, sf_dir, "documents")
     rows = [(r["doc_id"], r["text"]) for r in docs.collect()]
