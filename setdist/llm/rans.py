@@ -74,21 +74,35 @@ def encode(ids: np.ndarray, table: Table, lanes: int = LANES, every: int = EVERY
     return _HEAD.pack(MAGIC, lanes, table.bits, n, len(marks), table.crc, zlib.crc32(ids.astype("<u4").tobytes()), zlib.crc32(payload)) + payload
 
 
-def decode(block: bytes, table: Table, first_mark: int = 0) -> np.ndarray:
-    """The ids from the given checkpoint on (0: all). Raises ValueError if a checksum differs."""
+def mark_of(block: bytes, position: int) -> int:
+    """The last checkpoint at or before an id's position."""
+    _, lanes, _, n, n_marks, *_ = _HEAD.unpack_from(block)
+    return min(position // (lanes * EVERY), n_marks - 1) if n_marks else 0
+
+
+def start_of(block: bytes, mark: int) -> int:
+    """The position of the first id after a checkpoint."""
+    _, lanes, _, _, n_marks, *_ = _HEAD.unpack_from(block)
+    return lanes * struct.unpack_from("<I", block, _HEAD.size + mark * (8 + 8 * lanes))[0] if n_marks else 0
+
+
+def decode(block: bytes, table: Table, first_mark: int = 0, stop: int | None = None) -> np.ndarray:
+    """The ids from the given checkpoint on (0: all), up to position `stop` if it is given. Raises ValueError
+    if a checksum differs."""
     magic, lanes, bits, n, n_marks, table_crc, ids_crc, crc = _HEAD.unpack_from(block)
     payload = memoryview(block)[_HEAD.size :]
     if magic != MAGIC or bits != table.bits or table_crc != table.crc:
         raise ValueError("the block is of another format or frequency table")
     if zlib.crc32(payload) != crc:
         raise ValueError("the block's checksum differs")
-    steps, size = -(-n // lanes), 8 + 8 * lanes
+    last = n if stop is None else min(n, stop)
+    steps, size = -(-last // lanes), 8 + 8 * lanes
     if not n:
         return np.zeros(0, np.uint32)
     first, at = struct.unpack_from("<II", payload, first_mark * size)
     state = np.frombuffer(payload, "<u8", lanes, first_mark * size + 8).astype(np.uint64)
     words = np.frombuffer(payload, "<u4", offset=n_marks * size)
-    out = np.empty((steps - first, lanes), np.uint32)
+    out = np.empty((max(0, steps - first), lanes), np.uint32)
     low, shift, slots = np.uint64((1 << bits) - 1), np.uint64(bits), table.slots
     for t in range(steps - first):
         slot = state & low
@@ -98,7 +112,7 @@ def decode(block: bytes, table: Table, first_mark: int = 0) -> np.ndarray:
         under = np.flatnonzero(state < _LOW)
         state[under] = (state[under] << _32) | words[at : at + len(under)].astype(np.uint64)
         at += len(under)
-    got = out.reshape(-1)[: n - first * lanes]
-    if not first_mark and zlib.crc32(got.astype("<u4").tobytes()) != ids_crc:
+    got = out.reshape(-1)[: max(0, last - first * lanes)]
+    if not first_mark and last == n and zlib.crc32(got.astype("<u4").tobytes()) != ids_crc:
         raise ValueError("the decoded ids' checksum differs")
     return got

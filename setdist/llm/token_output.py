@@ -17,8 +17,11 @@ from setdist.llm import rans
 from setdist.llm.common import id_and_text
 from setdist.runtime import Scratch, partitions, ship_package
 
-#: Words a worker remembers the ids of. Bounds memory only: other words are encoded anew.
-REMEMBERED = 1_000_000
+#: Bytes of pieces and their ids, as Python holds them, that a worker remembers. Bounds memory only: other
+#: pieces are encoded anew.
+REMEMBERED = 64 << 20
+#: Bytes of a remembered piece besides its characters and ids: two objects and a place in the table.
+_OVERHEAD = 33 + 33 + 100
 #: Ids in a block, but for a longer document, which is a block of its own.
 BLOCK_IDS = 1 << 19
 
@@ -35,7 +38,8 @@ _workers: dict[str, WordEncoder] = {}
 class WordEncoder:
     """Ids of whole texts by a tokenizers file whose model drops white space and never joins letters
     with anything else, so that a text's ids are those of its pieces in a row. Pieces that were seen
-    are remembered; the others are encoded by the library many at a time and told apart after.
+    are remembered; the others are encoded by the library many at a time and told apart after. The
+    file's added tokens are found first, in the text as it is, as the library does; each is its id.
 
     Of texts of ASCII and Latin-1 letters the pieces are runs of letters, in lower case, and runs of
     other signs; of all other texts, and those with apostrophes, what stands between ASCII white
@@ -45,20 +49,32 @@ class WordEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True  # their strings in a text are ordinary text
         if self.tokenizer.get_vocab_size(with_added_tokens=True) > 1 << 16:
             raise ValueError("ids over 16 bits")
+        added = self.tokenizer.get_added_tokens_decoder()
+        if any(t.normalized or t.single_word or t.lstrip or t.rstrip for t in added.values()):
+            raise ValueError("added tokens must be found in the text as it is")
+        self.added = {t.content.encode("utf-8"): pack("<H", i) for i, t in added.items()}
+        self.marks = re.compile(b"(" + b"|".join(re.escape(x) for x in sorted(self.added, key=len, reverse=True)) + b")") if added else None
         self.known: dict[bytes, bytes] = {}
+        self.held = 0
+
+    def pieces(self, text: bytes) -> list[bytes]:
+        if self.marks and (parts := self.marks.split(text))[1:]:
+            return [p for k, part in enumerate(parts) for p in ([part] if k % 2 else self.plain_pieces(part))]
+        return self.plain_pieces(text)
 
     @staticmethod
-    def pieces(text: bytes) -> list[bytes]:
+    def plain_pieces(text: bytes) -> list[bytes]:
         return text.split() if text.translate(None, _PLAIN) else _PIECE.findall(text.lower())
 
     def fresh(self, pieces: list[bytes]) -> dict[bytes, bytes]:
         """A run of letters is one word of the model; the library's whole chain tells the others."""
         out, rest, merge = {}, [], self.tokenizer.model.tokenize
         for p in pieces:
-            if _LETTERS.fullmatch(p):
+            if p in self.added:
+                out[p] = self.added[p]
+            elif _LETTERS.fullmatch(p):
                 ids = [t.id for t in merge(p.decode("utf-8").lower().encode("utf-8").decode("latin-1").translate(_SHOWN))]
                 out[p] = pack(f"<{len(ids)}H", *ids)
             else:
@@ -80,8 +96,9 @@ class WordEncoder:
         here, new = self.known, set().union(*split).difference(self.known)
         if new:
             fresh = self.fresh(sorted(new))
-            if len(self.known) + len(fresh) <= REMEMBERED:
+            if (more := sum(len(p) + len(ids) + _OVERHEAD for p, ids in fresh.items())) + self.held <= REMEMBERED:
                 self.known.update(fresh)
+                self.held += more
             else:
                 here = {w: self.known[w] if w in self.known else fresh[w] for w in set().union(*split)}
         for words in split:
@@ -188,6 +205,33 @@ def _read(ids: list[int], counts: list[int]):
     return run
 
 
+def _read_some(ids: list[int], counts: list[int], lo: int, hi: int):
+    def run(batches):
+        table = rans.Table(ids, counts)
+        for batch in batches:
+            for docs, sizes, block in zip(*(c.to_pylist() for c in batch.columns), strict=True):
+                ends = np.cumsum(sizes).tolist()
+                wanted = [k for k, i in enumerate(docs) if i is not None and lo <= i <= hi]
+                if not wanted:
+                    continue
+                first, stop = ends[wanted[0]] - sizes[wanted[0]], ends[wanted[-1]]
+                mark = rans.mark_of(block, first)
+                got, at = rans.decode(block, table, mark, stop).astype("<u4"), rans.start_of(block, mark)
+                cut = [got[ends[k] - sizes[k] - at : ends[k] - at].tobytes() for k in wanted]
+                yield pa.RecordBatch.from_arrays([pa.array([docs[k] for k in wanted], pa.int64()), pa.array(cut, pa.binary())], names=["doc_id", "ids"])
+
+    return run
+
+
+def read_range(spark: SparkSession, path: str, lo: int, hi: int) -> DataFrame:
+    """doc_id and ids of the documents whose doc_id is lo to hi. Only blocks that have some are read, and each
+    is decoded from the checkpoint before its first wanted document to the end of its last."""
+    ship_package(spark)
+    counts = spark.read.parquet(f"{path}/table").orderBy("id").collect()
+    blocks = spark.read.schema(_BLOCK_SCHEMA).parquet(f"{path}/blocks").filter(F.exists("doc_ids", lambda i: i.between(lo, hi)))
+    return blocks.select("doc_ids", "doc_sizes", "block").mapInArrow(_read_some([r["id"] for r in counts], [r["n"] for r in counts], lo, hi), "doc_id long, ids binary")
+
+
 def _digested(batches):
     for batch in batches:
         ids = batch.column(3).to_pylist()

@@ -84,11 +84,11 @@ def test_token_files_hold_what_the_library_says(spark, sf_dir, tmp_path):
     from setdist import _tokenizer_assets
     from tokenizers import Tokenizer
 
-    from setdist.llm.token_output import read_tokens, write_tokens
+    from setdist.llm.token_output import read_range, read_tokens, write_tokens
 
     library = Tokenizer.from_file(_tokenizer_assets.path("word_bpe_49k.json"))
-    library.encode_special_tokens = True
-    rows = [(i, t) for i, t in ODD if i is not None] + [(1000 + i, t) for i, t in documents(spark, sf_dir)]
+    marked = ["<|endoftext|>", "a<|startoftext|>b<|endoftext|>", "<|endoftext|><|endoftext|> x", "<|ENDOFTEXT|> <|endoftext|", "e\u0301<|endoftext|>\u0301e it's<|startoftext|>'s", "<|end<|endoftext|>oftext|>"]
+    rows = [(i, t) for i, t in ODD if i is not None] + [(100 + i, t) for i, t in enumerate(marked)] + [(1000 + i, t) for i, t in documents(spark, sf_dir)]
     write_tokens(frame(spark, rows), _tokenizer_assets.path("word_bpe_49k.json"), 2, f"file://{tmp_path}/t", block_ids=2000)
     got = sorted(tuple(r) for r in read_tokens(spark, f"file://{tmp_path}/t", digests=True).collect())
     want, start = [], 0
@@ -99,6 +99,9 @@ def test_token_files_hold_what_the_library_says(spark, sf_dir, tmp_path):
     assert got == want
     first = read_tokens(spark, f"file://{tmp_path}/t").filter("doc_id = 3").first()
     assert np.frombuffer(first["ids"], "<u4")[-1] == 2
+    every = {r["doc_id"]: r["ids"] for r in read_tokens(spark, f"file://{tmp_path}/t").filter("doc_id >= 1000").collect()}
+    some = read_range(spark, f"file://{tmp_path}/t", 1040, 1090).collect()
+    assert {r["doc_id"]: r["ids"] for r in some} == {i: x for i, x in every.items() if 1040 <= i <= 1090} and len(some) == 51
     write_tokens(frame(spark, []), _tokenizer_assets.path("word_bpe_49k.json"), 2, f"file://{tmp_path}/e")
     assert read_tokens(spark, f"file://{tmp_path}/e").collect() == []
 
