@@ -41,9 +41,9 @@ def op4_decontamination(spark, sf_dir):
 
 
 def op5_quotation_linking(spark, sf_dir):
-    from setdist.llm.quotation import message_digests
+    from setdist.llm.quotation import record_digests
 
-    return message_digests(table(spark, sf_dir, "conversations"))
+    return record_digests(table(spark, sf_dir, "conversations"))
 
 
 def op6_sharding(spark, sf_dir):
