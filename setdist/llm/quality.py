@@ -31,7 +31,7 @@ def statistics(text: Column) -> Column:
     def of(p: Column) -> Column:
         chars, words, lines = F.greatest(F.length(text), F.lit(1)).cast("double"), p["words"], p["lines"]
         n = F.greatest(F.size(words), F.lit(1)).cast("double")
-        without = lambda signs: (F.length(text) - F.length(F.translate(text, signs, ""))) / chars
+        of_signs = lambda signs: (F.length(p["signs"]) - F.length(F.translate(p["signs"], signs, ""))) / chars
         values = {
             "log_chars": F.log1p(F.length(text).cast("double")),
             "log_words": F.log1p(F.size(words).cast("double")),
@@ -39,20 +39,23 @@ def statistics(text: Column) -> Column:
             "distinct_words": F.size(F.array_distinct(words)) / n,
             "distinct_lines": F.size(F.array_distinct(lines)) / F.greatest(F.size(lines), F.lit(1)).cast("double"),
             "line_length": F.length(text) / F.greatest(F.size(lines), F.lit(1)).cast("double"),
-            "upper": without("ABCDEFGHIJKLMNOPQRSTUVWXYZÀÂÄÇÈÉÊËÌÍÎÏÑÒÓÔÖÙÚÛÜ"),
-            "digits": without("0123456789"),
-            "marks": without(".,;:?"),
-            "shouts": without("!"),
-            "symbols": without("#$%&*@^~_=<>{}[]\\/+"),
-            "bars": without("|"),
-            "hyphens": without("-\"'()"),
-            "stops": without(".") * chars / n,
+            "upper": F.length(p["capitals"]) / chars,
+            "digits": of_signs("0123456789"),
+            "marks": of_signs(".,;:?"),
+            "shouts": of_signs("!"),
+            "symbols": of_signs("#$%&*@^~_=<>{}[]\\/+"),
+            "bars": of_signs("|"),
+            "hyphens": of_signs("-\"'()"),
+            "stops": of_signs(".") * chars / n,
         }
         return F.struct(*[v.cast("double").alias(k) for k, v in values.items()])
 
     words = F.filter(F.split(text, blank, -1), lambda w: w != "")
     lines = F.filter(F.split(text, "\n", -1), lambda x: x != "")
-    return _let(F.struct(words.alias("words"), lines.alias("lines")), of)
+    # two passes over the text leave the few characters that are counted; letters and blanks are most of it
+    signs = F.regexp_replace(text, "[a-zA-Z \\n\\t\\r\\u00C0-\\u024F]+", "")
+    capitals = F.regexp_replace(text, "[^A-ZÀÂÄÇÈÉÊËÌÍÎÏÑÒÓÔÖÙÚÛÜ]+", "")
+    return _let(F.struct(words.alias("words"), lines.alias("lines"), signs.alias("signs"), capitals.alias("capitals")), of)
 
 
 NAMES = ("log_chars", "log_words", "word_length", "distinct_words", "distinct_lines", "line_length", "upper", "digits", "marks", "shouts", "symbols", "bars", "hyphens", "stops")
@@ -171,8 +174,9 @@ def learn(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> RuleEn
     whose crc32(doc_id as text) mod 5 is 0 are never learned from. Null labels are left out."""
     marked = labels.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("quality").cast("double").alias("y")).filter("doc_id is not null and y is not null")
     chosen = marked.filter(~held_out(F.col("doc_id"))).orderBy(F.xxhash64("doc_id", F.lit(23)), "doc_id", "y").limit(rows)
-    stats = _whole(docs).join(F.broadcast(chosen), "doc_id").select("doc_id", "y", statistics(F.col("text")).alias("s"))
-    got = stats.select("doc_id", "y", "s.*").limit(rows).toPandas().sort_values(["doc_id", "y"]) if rows else None
+    stats = _whole(docs).join(F.broadcast(chosen), "doc_id").select("doc_id", "y", F.xxhash64("text").alias("t"), statistics(F.col("text")).alias("s"))
+    # rows that repeat an id multiply in the join; the order makes the same ones stay each time
+    got = stats.select("doc_id", "y", "t", "s.*").orderBy(F.xxhash64("doc_id", F.lit(23)), "doc_id", "y", "t").limit(rows).toPandas().sort_values(["doc_id", "y", "t"]) if rows else None
     if got is None or not len(got):
         return RuleEnsemble(np.zeros((0, len(NAMES))), np.zeros(0))
     return RuleEnsemble(got[list(NAMES)].to_numpy(float), got["y"].to_numpy(float))

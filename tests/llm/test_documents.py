@@ -188,7 +188,7 @@ def test_spans_are_cut_and_clean_texts_stay(spark):
 
 
 def test_sharding(spark, sf_dir):
-    from setdist.llm.sharding import place
+    from setdist.llm.sharding import _start, place
 
     for rows in (ODD + [(100 + i, t) for i, t in documents(spark, sf_dir)] + [(5000 + i, "hot copy") for i in range(300)], ODD[:3], []):
         got = place(frame(spark, rows), 24).collect()
@@ -205,8 +205,11 @@ def test_sharding(spark, sf_dir):
         for r in got:
             spread[text[r["doc_id"]] or ""].add(r["shard"])
         if len(rows) > 100:
-            linked = [t for t, n in groups.items() if 1 < n <= 4]
-            assert sum(len(spread[t]) > 1 for t in linked) <= 0.1 * len(linked) + 1
+            # groups of up to a quarter of a shard are whole but for a few; unmoved, a link is cut 23 times in 24
+            linked = [t for t, n in groups.items() if 1 < n <= len(rows) // 24 // 4]
+            assert sum(len(spread[t]) - 1 for t in linked) <= 0.05 * sum(groups[t] - 1 for t in linked) + 1
+            unmoved = {r["doc_id"]: r["s"] for r in frame(spark, rows).select("doc_id", _start(24).alias("s")).collect()}
+            assert sum(len({unmoved[i] for i, t in rows if (t or "") == x}) - 1 for x in linked) >= 5 * max(1, sum(len(spread[t]) - 1 for t in linked))
 
 
 def test_quality_learns_from_its_part_and_scores_all(spark):
@@ -217,8 +220,8 @@ def test_quality_learns_from_its_part_and_scores_all(spark):
     model = learn(docs, labels)
     got = scored(docs, model).join(labels, "doc_id").filter("held_out").select("quality", "predicted", "score").collect()
     bad = [r for r in got if r["quality"] == 0]
-    assert len(got) > 500 and np.mean([r["quality"] == r["predicted"] for r in got]) > 0.93
-    assert np.mean([r["predicted"] == 0 for r in bad]) > 0.6
+    assert len(got) > 500 and np.mean([r["quality"] == r["predicted"] for r in got]) > 0.98
+    assert np.mean([r["predicted"] == 0 for r in bad]) > 0.95
     odd = scored(frame(spark, ODD), model).collect()
     assert len(odd) == len(ODD) and all(0 <= r["score"] <= 1 for r in odd)
     few = frame(spark, ODD).select(statistics(F.coalesce("text", F.lit(""))).alias("s")).select("s.*").toPandas()[list(NAMES)].to_numpy(float)
@@ -228,7 +231,7 @@ def test_quality_learns_from_its_part_and_scores_all(spark):
 
 
 def test_language(spark):
-    from setdist.llm.langid import Judge, accepted_languages, learn, predictions
+    from setdist.llm.langid import SHORT, Judge, accepted_languages, folded, learn, predictions
 
     docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet")
     got = predictions(spark, docs).join(docs.select("doc_id", "lang"), "doc_id").filter("held_out").collect()
@@ -241,6 +244,11 @@ def test_language(spark):
     kept = accepted_languages(docs, known, 0.005)
     assert kept.count() > 0.99 * docs.count() and kept.columns == docs.columns
     assert accepted_languages(frame(spark, ODD), known, 0.0).count() == sum(any(map(str.isalpha, t or "")) for _, t in ODD)
+    short = [r for r in docs.select("text", "lang").collect() if any(map(str.isalpha, r["text"] or "")) and len(folded(r["text"])) < SHORT]
+    assert np.mean([judge(r["text"])[0] == r["lang"] for r in short]) > 0.9
+    same = Judge({"b": known["en"], "a": known["en"]})  # equals in all sizes go by name
+    assert same("some text of it") == ("a", 0.0) and same("some text of it " * 90) == ("a", 0.0) and Judge({"x": b"tiny"})("abc") == ("x", 1.0)
+    assert accepted_languages(frame(spark, [(1, "漢字" * 400), (2, "zqx" * 99)]), known, 0.015).count() == 0
     assert Judge(learn(frame(spark, []).withColumn("lang", F.lit(None).cast("string"))))("text") == ("und", 0.0)
 
 

@@ -6,9 +6,9 @@ import re
 import corpus_pipeline
 from setdist.llm.common import table
 from setdist.llm.langid import Judge, learn
-from setdist.llm.simhash import fingerprint
 from setdist.runtime import Scratch
-from tests.llm.test_documents import roots
+from tests.llm.test_documents import ODD, SCHEMA_NAMES, frame
+from tests.llm.test_shingle_join import kept_by_force
 
 
 def test_stages_and_run(spark, sf_dir):
@@ -28,9 +28,7 @@ def test_stages_and_run(spark, sf_dir):
         first.setdefault(texts[i], i)
     texts = {i: t for t, i in first.items()}
     assert kept[1] == texts
-    prints = {i: fingerprint(t.encode()) for i, t in texts.items()}
-    top = roots(prints, [(a, b) for a in prints for b in prints if a < b and bin(prints[a] ^ prints[b]).count("1") <= 4])
-    texts = {i: t for i, t in texts.items() if top[i] == i}
+    texts = dict(kept_by_force(sorted(texts.items())))
     assert kept[2] == texts
     word = re.compile(r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+")
     words = lambda t: word.findall("".join(c.lower() if "A" <= c <= "Z" else c for c in t))
@@ -43,3 +41,36 @@ def test_stages_and_run(spark, sf_dir):
             assert words(kept[3][i]) == [x for k, x in enumerate(w) if k not in hit] and (hit or kept[3][i] == t)
     rows = corpus_pipeline.run(spark, sf_dir).collect()
     assert {r["doc_id"]: r["decoded_sha256"] for r in rows} == {i: hashlib.sha256(t.encode()).hexdigest() for i, t in kept[3].items()}
+
+
+def _staged(spark, docs, sf_dir):
+    scratch = Scratch(spark, "test")
+    for name, stage in corpus_pipeline.STAGES[:-1]:
+        out = stage(spark, docs, sf_dir)
+        assert out.columns == docs.columns
+        docs = scratch.put(out, name)
+    return docs, corpus_pipeline.STAGES[-1][1](spark, docs, sf_dir)
+
+
+def test_odd_rows_pass_every_stage(spark, sf_dir):
+    given = [(r["doc_id"], r["text"], r["lang"]) for r in table(spark, sf_dir, "documents").select("doc_id", "text", "lang").collect()]
+    item = table(spark, sf_dir, "benchmark").first()["text"]
+    clean = max((t for _, t, x in given if x == "en"), key=len)[:3000]
+    other = [t for _, t, x in given if x == "fr"][:3]
+    lone = " ".join(other[1].split()[::-1])
+    odd = [*ODD, (3, clean), (5, other[0]), (5, clean), (None, clean), (None, clean), (6, clean + " more at the end"), (None, lone), (None, lone), (7, other[2]), (7, other[2])]
+    rows = [(i + 10**6, t, x) for i, t, x in given] + [(i, t, None) for i, t in odd] + [(8 * 10**6, f"{item} {item}", None), (9 * 10**6, f"{clean[::-1]} {other[0]} {item} {clean[500:1500][::-1]}", None)]
+    docs = spark.createDataFrame([(i, t, x, "s", len(t or ""), "h", 1, 2, 3, 4) for i, t, x in rows], frame(spark, []).schema)
+    assert docs.columns == SCHEMA_NAMES
+    kept, out = _staged(spark, docs, sf_dir)
+    left = [(r["doc_id"], r["text"]) for r in kept.collect()]
+    assert (3, clean) in left and (5, other[0]) in left and (5, clean) not in left and (None, clean) not in left and (6, clean + " more at the end") not in left
+    assert left.count((None, lone)) == 1 and left.count((7, other[2])) == 1
+    assert not any(t is None or not t.strip() for _, t in left) and not any(i == 8 * 10**6 for i, _ in left)
+    assert item not in dict(left)[9 * 10**6] and other[0] in dict(left)[9 * 10**6]
+    assert sorted((r["doc_id"] or 0, r["decoded_sha256"]) for r in out.collect()) == sorted((i or 0, hashlib.sha256(t.encode()).hexdigest()) for i, t in left)
+
+
+def test_an_empty_table_passes_every_stage(spark, sf_dir):
+    kept, out = _staged(spark, frame(spark, []), sf_dir)
+    assert kept.collect() == [] and out.collect() == []
