@@ -44,14 +44,21 @@ def components(edges: DataFrame, scratch: Scratch, rounds: int = 60) -> DataFram
     return now.select(F.col("a").alias("node"), F.col("b").alias("root")).unionByName(now.select(F.col("b").alias("node"), F.col("b").alias("root")).distinct())
 
 
-def bucket_links(members: DataFrame, probes: DataFrame | None, verify: Callable[[DataFrame], DataFrame], scratch: Scratch, tag: str, fits: Callable[[Column, Column], Column] | None = None, more: DataFrame | None = None) -> DataFrame:
+#: Rounds in which rows meet one member of their buckets, at most, the rows a row may meet in the last step before
+#: another round is tried, and the components of a bucket from which `crowd` takes it.
+ROUNDS, MEETINGS, CROWD = 2, 2, 16
+
+
+def bucket_links(members: DataFrame, probes: DataFrame | None, verify: Callable[[DataFrame], DataFrame], scratch: Scratch, tag: str, fits: Callable[[Column, Column], Column] | None = None, more: DataFrame | None = None, crowd: Callable[[DataFrame], DataFrame] | None = None) -> DataFrame:
     """(a, b): links with the same components as all pairs of a member (k, a) and a probe (k, b) of one bucket k
     that `verify` lets through; without `probes` the members are their own. The pairs of `more` are verified too.
 
-    Of a group of like rows not every pair is formed. First each probe meets the least member of its buckets.
-    Then only rows of different components by then meet: a join names the other components of the bucket, and a
-    second one their members, so rows that belong together already cost a row each. `members` and `probes` may
-    have a struct `x` on which `fits` rules pairs out in the second step."""
+    Of a group of like rows not every pair is formed. First each probe meets the least member of its buckets. Then,
+    in rounds, rows meet a member drawn anew in their buckets if it is in another component by then, until few
+    are left to meet. At last the rest does: a join names the other components of a bucket, and a second one their
+    members, so rows that belong together cost a row each. `members` and `probes` may have a struct `x`, on
+    which `fits` rules pairs out after the first step. Rows may repeat. Where buckets with many components would
+    still make too many pairs, `crowd` turns those buckets' members (k, a, x, other: the component) into pairs."""
     own, rest = probes is None, ["x"] if fits else []
     probes = members.withColumnRenamed("a", "b") if own else probes
     spans = members.groupBy("k").agg(F.min("a").alias("lo"), F.max("a").alias("hi"))
@@ -60,16 +67,32 @@ def bucket_links(members: DataFrame, probes: DataFrame | None, verify: Callable[
     met = probes.hint("merge").join(spans.hint("merge"), "k").filter("lo <> hi or lo <> b").select("k", "b", *rest, "lo")
     met = scratch.put(met, f"{tag}met")
     scratch.drop(f"{tag}spans")
-    pairs = met.filter("lo <> b").select(F.least("lo", "b").alias("a"), F.greatest("lo", "b").alias("b"))
-    first = scratch.put(verify((pairs if more is None else pairs.unionByName(more)).distinct()), f"{tag}first")
-    roots = scratch.put(components(first, scratch), f"{tag}roots")
-
-    inside = met.select("k", F.col("b").alias("a"), *rest) if own else members.join(met.select("k").distinct(), "k", "left_semi")
-    rooted = lambda rows, c: rows.join(roots, rows[c] == roots["node"], "left").withColumn("own", F.coalesce("root", F.col(c))).drop("node", "root")
-    left = scratch.put(rooted(inside, "a").withColumnRenamed("own", "other"), f"{tag}inside")
-    sides = left.select("k", "other").distinct()
-    apart = rooted(met.drop("lo"), "b").join(sides, "k").filter(F.col("other") > F.col("own") if own else F.col("other") != F.col("own"))
+    inside = met.select("k", F.col("b").alias("a"), *rest) if own else scratch.put(members.join(met.select("k").distinct(), "k", "left_semi"), f"{tag}members")
+    ordered = lambda t: t.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()
+    pairs = met.filter("lo <> b").select(F.col("lo").alias("a"), "b")
+    edges = scratch.put(verify(ordered(pairs if more is None else pairs.unionByName(more))), f"{tag}edges0")
+    for k in range(1, ROUNDS + 1):
+        roots = scratch.put(components(edges, scratch), f"{tag}roots{k}")
+        rooted = lambda rows, c: rows.join(roots, rows[c] == roots["node"], "left").withColumn("own", F.coalesce("root", F.col(c))).drop("node", "root")  # noqa: E731, B023
+        left, right = scratch.put(rooted(inside, "a").withColumnRenamed("own", "other"), f"{tag}left{k}"), rooted(met.drop("lo"), "b")
+        right = left.withColumnsRenamed({"a": "b", "other": "own"}) if own else scratch.put(right, f"{tag}right{k}")
+        sides = scratch.put(left.select("k", "other").distinct(), f"{tag}sides{k}")
+        tally = right.groupBy("k").agg(F.count("*").alias("n")).join(sides.groupBy("k").agg(F.count("*").alias("c")), "k").agg(F.sum("n").alias("rows"), F.sum(F.col("n") * (F.col("c") - int(own))).alias("meet")).first()
+        if k == ROUNDS or not tally["rows"] or tally["meet"] <= MEETINGS * tally["rows"] * (1 if own else 2):
+            break
+        drawn = left.groupBy("k").agg(F.max(F.struct(F.xxhash64("a", F.lit(k)).alias("h"), "a", "other", *rest)).alias("m"))
+        meet = right.withColumnRenamed("x", "y").join(drawn, "k").filter(F.col("own") != F.col("m.other")).select("b", "own", *["y"] * bool(fits), "m.*")
+        meet = meet.filter(fits(F.col("x"), F.col("y"))) if fits else meet
+        edges = scratch.put(edges.unionByName(verify(ordered(meet))), f"{tag}edges{k}")
+        for name in (f"{tag}left{k}", f"{tag}right{k}", f"{tag}sides{k}", f"{tag}edges{k - 1}"):
+            scratch.drop(name)
+    pairs = None
+    if crowd:
+        many = sides.groupBy("k").count().filter(F.col("count") > CROWD).select("k")
+        pairs = crowd(scratch.put(left.join(many, "k", "left_semi").distinct(), f"{tag}crowd"))
+        right, left = right.join(many, "k", "left_anti"), left.join(many, "k", "left_anti")
+    apart = right.join(sides, "k").filter(F.col("other") > F.col("own") if own else F.col("other") != F.col("own"))
     meet = apart.withColumnRenamed("x", "y").join(left, ["k", "other"])
-    meet = meet.filter(fits(F.col("x"), F.col("y"))) if fits else meet
-    second = scratch.put(verify(meet.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()), f"{tag}second")
-    return first.unionByName(second)
+    meet = (meet.filter(fits(F.col("x"), F.col("y"))) if fits else meet).select("a", "b")
+    meet = ordered(meet if pairs is None else meet.unionByName(pairs))
+    return scratch.put(edges.unionByName(verify(meet)), f"{tag}edges")

@@ -42,8 +42,12 @@ def test_stage_equals_brute_force(spark, monkeypatch):
     rows += [(200, "One two\tTHREE"), (201, "one  two three"), (202, "one two four"), (203, None), (204, ""), (None, " ".join(base[:-3])), (40, "another text altogether"), (205, "another text altogether"), (21, "under an id that a near copy has")]
     docs = spark.createDataFrame([(*r, "k") for r in rows], "doc_id long, text string, lang string")
     want = kept_by_force(rows)
-    for frequent in (1 << 17, 0):  # the order of shingles changes nothing
+    from setdist.llm import components
+
+    for frequent, crowded, tile in ((1 << 17, 16, 1024), (0, 16, 1024), (0, 1, 3)):  # the order of shingles and the way of crowded buckets change nothing
         monkeypatch.setattr(shingle_join, "FREQUENT", frequent)
+        monkeypatch.setattr(components, "CROWD", crowded)
+        monkeypatch.setattr(shingle_join, "TILE", tile)
         out = corpus_pipeline.near(spark, docs, "")
         assert out.columns == docs.columns
         assert sorted(((r["doc_id"], r["text"]) for r in out.collect()), key=str) == want
@@ -68,6 +72,24 @@ def test_a_large_group_costs_a_comparison_a_member(spark, monkeypatch):
     assert sum(listed) < 300 * 60 < 300 * 299 / 2
 
 
+def test_a_borderline_group(spark, monkeypatch):
+    """Copies of one base that are mostly under the bar to each other, so that no member's links tell the group."""
+    from setdist.llm import components
+
+    pick, base, rows = random.Random(4), words(12, 150), []
+    for k in range(160):
+        one = list(base)
+        for j in pick.sample(range(150), pick.choice([2, 2, 3, 3, 4])):
+            one[j] = f"q{k}_{j}"
+        rows.append((k, " ".join(one)))
+    want = kept_by_force(rows)
+    assert 2 < len(want) < 160
+    monkeypatch.setattr(components, "CROWD", 3)
+    monkeypatch.setattr(shingle_join, "TILE", 32)
+    got = corpus_pipeline.near(spark, spark.createDataFrame(rows, "doc_id long, text string"), "").collect()
+    assert sorted(((r["doc_id"], r["text"]) for r in got), key=str) == want
+
+
 def test_stage_on_given_documents(spark, sf_dir):
     docs = table(spark, sf_dir, "documents")
     rows = [(r["doc_id"], r["text"]) for r in docs.collect()]
