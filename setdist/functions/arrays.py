@@ -62,3 +62,27 @@ def brute(x: np.ndarray, y: np.ndarray, block: int = 1 << 22) -> np.ndarray:
         diff = x[k : k + step, None, :] - y[None, :, :]
         out[k : k + step] = (diff * diff).sum(-1).min(1)
     return out
+
+
+def bounds2(al, ah, bl, bh, gaps: bool = False):
+    """lb2 and ub2, and gap2 if asked for, of boxes that are broadcast against each other, with what they share
+    computed once."""
+    if al.shape[-1] != 2:
+        return lb2(al, ah, bl, bh), ub2(al, ah, bl, bh), gap2(al, ah, bl, bh) if gaps else None
+    l0, h0, l1, h1 = al[..., 0], ah[..., 0], al[..., 1], ah[..., 1]
+    m0, n0, m1, n1 = bl[..., 0], bh[..., 0], bl[..., 1], bh[..., 1]
+    # of one coordinate: the gap, the gaps of both ends, how far at most, and both ends to the nearer and farther end
+    u0, v0, u1, v1 = m0 - l0, h0 - n0, m1 - l1, h1 - n1
+    s0, t0, s1, t1 = n0 - l0, h0 - m0, n1 - l1, h1 - m1
+    zero = 0.0
+    lo0, hi0 = np.maximum(np.maximum(u0, -s0), zero) ** 2, np.maximum(np.maximum(v0, -t0), zero) ** 2
+    lo1, hi1 = np.maximum(np.maximum(u1, -s1), zero) ** 2, np.maximum(np.maximum(v1, -t1), zero) ** 2
+    g0, g1 = np.maximum(np.maximum(-t0, -s0), zero) ** 2, np.maximum(np.maximum(-t1, -s1), zero) ** 2
+    low = np.maximum(np.maximum(lo0, hi0) + g1, np.maximum(lo1, hi1) + g0)
+    uu0, vv0, uu1, vv1, ss0, tt0, ss1, tt1 = u0 * u0, v0 * v0, u1 * u1, v1 * v1, s0 * s0, t0 * t0, s1 * s1, t1 * t1
+    far0, far1 = np.maximum(ss0, tt0), np.maximum(ss1, tt1)
+    side0, side1 = np.minimum(np.maximum(uu0, tt0), np.maximum(ss0, vv0)), np.minimum(np.maximum(uu1, tt1), np.maximum(ss1, vv1))
+    # an end against its nearer end with all of the other coordinate, or its farther end with the other's nearer side
+    face = lambda near, over, all_, part: np.minimum(np.minimum(near, over) + all_, np.maximum(near, over) + part)
+    high = np.maximum(np.maximum(face(uu0, ss0, far1, side1), face(tt0, vv0, far1, side1)), np.maximum(face(uu1, ss1, far0, side0), face(tt1, vv1, far0, side0)))
+    return low, high, g0 + g1 if gaps else None

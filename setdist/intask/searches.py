@@ -136,14 +136,14 @@ def best_first(x: Tree, y: Tree, c: Costs, skip: int = 0, lazy: bool = False) ->
     return out
 
 
-def _against(x: Tree, node: int, y: Tree, nodes: np.ndarray, c: Costs) -> tuple[np.ndarray, np.ndarray]:
-    """Lower and upper bounds of one node of X to each of some of Y."""
-    lo, hi, d = y.lo[nodes], y.hi[nodes], x.d
-    c.bound_evals += 2 * len(nodes)
-    f = _faces(d, x.level[node] == 0)
-    points = int((np.asarray([y.level[n] for n in nodes.tolist()]) == 0).sum())
-    c.dists += len(nodes) * f + points * f + (len(nodes) - points) * f * 2 * d
-    return A.lb2(x.lo[node], x.hi[node], lo, hi), A.ub2(x.lo[node], x.hi[node], lo, hi)
+def _against(x: Tree, first: int, last: int, y: Tree, nodes: np.ndarray, c: Costs, prune: bool) -> tuple[np.ndarray, np.ndarray, np.ndarray | None]:
+    """Lower and upper bounds, and gaps if they are to prune, of some nodes of X in a row to each of some of Y."""
+    xl, xh, yl, yh, d = x.lo[first:last, None], x.hi[first:last, None], y.lo[nodes], y.hi[nodes], x.d
+    n, f = (last - first) * len(nodes), _faces(d, x.level[first] == 0)
+    points = (last - first) * int(np.count_nonzero(nodes < y.n))
+    c.bound_evals += (3 if prune else 2) * n
+    c.dists += n * f + points * f + (n - points) * f * 2 * d + (n if prune else 0)
+    return A.bounds2(xl, xh, yl, yh, prune)
 
 
 def incremental(sides: list[tuple[Tree, Tree]], c: Costs, skip: int = 0, gap_prune: bool = False, inherit: bool = False, expand: str = "height", floor: float = -math.inf, ceiling: float = math.inf) -> list[tuple[float, int, int]]:
@@ -160,6 +160,7 @@ def incremental(sides: list[tuple[Tree, Tree]], c: Costs, skip: int = 0, gap_pru
         second = Heap(c)
         second.push(0.0, y.root)
         main.push(-math.inf, (side, x.root, second))
+    slacks = [SLACK * float(A.far2(x.lo[x.root], x.hi[x.root], y.lo[y.root], y.hi[y.root])) for x, y in sides]
     while len(main) and len(out) <= skip:
         key, (side, node, second) = main.pop()
         ub, (x, y) = -key, sides[side]
@@ -175,39 +176,35 @@ def incremental(sides: list[tuple[Tree, Tree]], c: Costs, skip: int = 0, gap_pru
         if {"height": a > b, "x_first": a > 0, "y_first": b == 0}[expand]:
             c.nodes += 1
             nodes = np.array([e[2] for e in second.items])
-            for child in range(x.first[node], x.last[node]):
-                lbs, ubs = _against(x, child, y, nodes, c)
-                best = float(ubs.min())
-                if inherit:
-                    best = min(best, ub)
-                kept = _kept(x, child, y, nodes, best, c) if gap_prune else None
+            first, last = x.first[node], x.last[node]
+            lbs, ubs, gaps = _against(x, first, last, y, nodes, c, gap_prune)
+            bests = ubs.min(1)
+            if inherit:
+                bests = np.minimum(bests, ub)
+            kept = gaps <= bests[:, None] + slacks[side] if gap_prune else None
+            named = nodes.tolist()
+            for k, best in enumerate(bests.tolist()):
                 queue = Heap(c)
-                for k, (lb, n) in enumerate(zip(lbs.tolist(), nodes.tolist(), strict=True)):
-                    if kept is None or kept[k]:
-                        queue.push(lb, n)
-                main.push(-best, (side, child, queue))
+                if kept is None:
+                    queue.fill(lbs[k].tolist(), named)
+                else:
+                    queue.fill(lbs[k][kept[k]].tolist(), nodes[kept[k]].tolist())
+                main.push(-best, (side, first + k, queue))
         else:
             c.nodes += 1
             second.pop()
             nodes = np.arange(y.first[other], y.last[other])
-            lbs, ubs = _against(x, node, y, nodes, c)
+            lbs, ubs, gaps = _against(x, node, node + 1, y, nodes, c, gap_prune)
             best = min(ub, float(ubs.min()))
-            kept = _kept(x, node, y, nodes, best, c) if gap_prune else None
-            for k, (lb, n) in enumerate(zip(lbs.tolist(), nodes.tolist(), strict=True)):
-                if kept is None or kept[k]:
-                    second.push(lb, n)
+            if gap_prune:
+                inside = gaps[0] <= best + slacks[side]
+                second.fill(lbs[0][inside].tolist(), nodes[inside].tolist())
+            else:
+                second.fill(lbs[0].tolist(), nodes.tolist())
             main.push(-best, (side, node, second))
     return out
 
 
-def _kept(x: Tree, node: int, y: Tree, nodes: np.ndarray, best: float, c: Costs) -> np.ndarray:
-    """The slack is of the whole sets' extent: a bound kept from a higher level was rounded at its scale."""
-    c.dists += len(nodes)
-    c.bound_evals += len(nodes)
-    slack = SLACK * A.far2(x.lo[x.root], x.hi[x.root], y.lo[y.root], y.hi[y.root])
-    return A.gap2(x.lo[node], x.hi[node], y.lo[nodes], y.hi[nodes]) <= best + slack
-
-
 def run(x: Tree, y: Tree, method: str, skip: int = 0, c: Costs | None = None, **options) -> list[tuple[float, int, int]]:
     c = c or Costs()
     began = time.perf_counter()
@@ -225,6 +222,15 @@ def run(x: Tree, y: Tree, method: str, skip: int = 0, c: Costs | None = None, **
         c.millis += (time.perf_counter() - began) * 1000
 
 
+def witnessed(x: np.ndarray, y: np.ndarray, method: str = "inc_gap", skip: int = 0, fanout: int = FANOUT, costs: Costs | None = None, **options) -> tuple[float, int, int] | None:
+    """directed() with the places in x and y of the points that attain it."""
+    if not len(x) or not len(y) or skip >= len(x):
+        return None
+    a, b = Tree(x, fanout), Tree(y, fanout)
+    d2, i, j = run(a, b, method, skip, costs, **options)[skip]
+    return math.sqrt(d2), int(a.ids[i]), int(b.ids[j])
+
+
 def directed(x: np.ndarray, y: np.ndarray, method: str = "inc_gap", skip: int = 0, fanout: int = FANOUT, costs: Costs | None = None, **options) -> float | None:
     """h(X, Y) less `skip` outliers; None if either set is empty or has no point left."""
     if not len(x) or not len(y) or skip >= len(x):
@@ -244,7 +250,9 @@ def symmetric(x: Tree, y: Tree, method: str = "inc_gap", variant: str = "two_pas
     c = c or Costs()
     if variant == "two_pass":
         return math.sqrt(max(run(x, y, method, 0, c)[0][0], run(y, x, method, 0, c)[0][0]))
-    gap = method != "inc"
+    if method not in ("inc", "inc_gap"):
+        raise ValueError(f"variant {variant} opens both trees together: method must be inc or inc_gap, or variant two_pass")
+    gap = method == "inc_gap"
     if variant == "carry":
         first = incremental([(x, y)], c, gap_prune=gap)[0][0]
         second = incremental([(y, x)], c, gap_prune=gap, floor=first)

@@ -53,6 +53,11 @@ class Heap:
             i = up
         items[i] = entry
 
+    def fill(self, keys: list[float], loads: list) -> None:
+        """Pushes in order."""
+        for key, load in zip(keys, loads, strict=True):
+            self.push(key, load)
+
     def pop(self):
         items, c = self.items, self.costs
         c.pops += 1

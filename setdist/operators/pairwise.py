@@ -27,9 +27,10 @@ def _sorted(rows: pd.DataFrame, names: list[str]) -> np.ndarray:
     return rows.sort_values(["pt_id", *names])[names].to_numpy(float)
 
 
-def pairwise(x: DataFrame, y: DataFrame, pairs: DataFrame, method: str = "inc_gap", skip: int = 0, fanout: int = FANOUT, costs: bool = False, variant: str | None = None, limit: int = MAX_GROUP_POINTS, **options) -> DataFrame:
+def pairwise(x: DataFrame, y: DataFrame, pairs: DataFrame, method: str = "inc_gap", skip: int = 0, fanout: int = FANOUT, costs: bool = False, variant: str | None = None, limit: int = MAX_GROUP_POINTS, witness: bool = False, **options) -> DataFrame:
     """x_set, y_set, h for each of `pairs` (x_set, y_set), with the costs if asked for. `variant` asks
-    for the symmetric distance. A pair with an empty side has no row; skip >= |X| gives null.
+    for the symmetric distance. A pair with an empty side has no row; skip >= |X| gives null. With `witness`
+    also x_id and y_id, the points that attain it.
 
     Both sides meet in one shuffle by pair, and no set is held by the driver. Sizes are
     checked first, since a task holds both sets of its pair."""
@@ -45,15 +46,20 @@ def pairwise(x: DataFrame, y: DataFrame, pairs: DataFrame, method: str = "inc_ga
 
     def compare(key, rows):
         c = Costs()
-        p, q = _sorted(rows[rows["_side"] == 0], names), _sorted(rows[rows["_side"] == 1], names)
+        left, right = (rows[rows["_side"] == n].sort_values(["pt_id", *names]) for n in (0, 1))
+        p, q = left[names].to_numpy(float), right[names].to_numpy(float)
         if not len(p) or not len(q):
-            return pd.DataFrame(columns=[*keys, "h", *c.row()])
+            return pd.DataFrame(columns=[*keys, "h", *["x_id", "y_id"] * witness, *c.row()])
+        if witness:
+            h, i, j = searches.witnessed(p, q, method, skip, fanout, c, **options) or (None, None, None)
+            ids = {"x_id": None if i is None else left["pt_id"].iloc[i], "y_id": None if j is None else right["pt_id"].iloc[j]}
+            return pd.DataFrame([{"x_set": key[0], "y_set": key[1], "h": h, **ids, **c.row()}])
         h = searches.symmetric(Tree(p, fanout), Tree(q, fanout), method, variant, c) if variant else searches.directed(p, q, method, skip, fanout, c, **options)
         return pd.DataFrame([{"x_set": key[0], "y_set": key[1], "h": h, **c.row()}])
 
     kinds = {f.name: f.dataType.simpleString() for f in both.schema}
-    out = both.groupBy(*keys).applyInPandas(compare, f"x_set {kinds['x_set']}, y_set {kinds['y_set']}, h double, {COSTS}")
-    return out if costs else out.select("x_set", "y_set", "h")
+    out = both.groupBy(*keys).applyInPandas(compare, f"x_set {kinds['x_set']}, y_set {kinds['y_set']}, h double, {"x_id long, y_id long, " * witness}{COSTS}")
+    return out if costs else out.select("x_set", "y_set", "h", *["x_id", "y_id"] * witness)
 
 
 def cost_report(x: DataFrame, y: DataFrame, pairs: DataFrame, methods=searches.METHODS, fanout: int = FANOUT) -> DataFrame:
@@ -78,3 +84,51 @@ def tree_nodes(points: DataFrame, fanout: int = FANOUT, kind: str = "tiles") ->
         return pd.DataFrame({"set_id": [rows["set_id"].iloc[0]] * len(nodes), "node": nodes, "level": [t.level[n] for n in nodes], "first": [t.first[n] for n in nodes], "last": [t.last[n] for n in nodes], "lo": [t.lo[n].tolist() for n in nodes], "hi": [t.hi[n].tolist() for n in nodes]})
 
     return points.groupBy("set_id").applyInPandas(build, f"set_id {key}, node long, level int, first long, last long, lo array<double>, hi array<double>")
+
+
+def all_pairs_by_blocks(points: DataFrame, method: str = "inc_gap", limit: int = MAX_GROUP_POINTS, fanout: int = FANOUT) -> DataFrame:
+    """x_set, y_set, h of all ordered pairs of different sets. Sets are dealt to blocks and a task compares two
+    blocks, so a set is copied once a block and not once a pair; each tree is built once a task. Blocks are as
+    many as keep two of them under `limit` points, as far as single sets allow; their sizes are checked."""
+    spark, names = points.sparkSession, coords(dims(points))
+    ship_package(spark)
+    sizes = points.groupBy("set_id").agg(F.count("*").alias("n")).agg(F.sum("n").alias("n"), F.max("n").alias("most"), F.count("*").alias("sets")).first()
+    if not sizes["n"]:
+        return points.select(F.col("set_id").alias("x_set"), F.col("set_id").alias("y_set"), F.lit(0.0).alias("h")).limit(0)
+    if 2 * sizes["most"] > limit:
+        raise ValueError(f"a set has {sizes['most']} points and a task may hold {limit} of two; use plans.frontier.directed_pairs")
+    parallel = int(np.ceil(np.sqrt(spark.sparkContext.defaultParallelism)))
+    blocks = min(int(sizes["sets"]), max(parallel, int(np.ceil(4 * sizes["n"] / limit))))
+    dealt = points.withColumn("_b", F.pmod(F.xxhash64("set_id"), F.lit(blocks)).cast("int"))
+    every = F.explode(F.sequence(F.lit(0), F.lit(blocks - 1)))
+    x = dealt.select(F.col("_b").alias("_i"), every.alias("_j"), F.lit(0).alias("_side"), "set_id", "pt_id", *names)
+    y = dealt.select(every.alias("_i"), F.col("_b").alias("_j"), F.lit(1).alias("_side"), "set_id", "pt_id", *names)
+    key = points.schema["set_id"].dataType.simpleString()
+
+    def compare(rows: pd.DataFrame) -> pd.DataFrame:
+        if len(rows) > 2 * limit:
+            raise ValueError(f"two blocks have {len(rows)} points; raise the limit or use plans.frontier.directed_pairs")
+        trees = [{k: searches.Tree(_sorted(part, names), fanout) for k, part in rows[rows["_side"] == n].groupby("set_id")} for n in (0, 1)]
+        found = [(a, b, float(np.sqrt(searches.run(p, q, method)[0][0]))) for a, p in trees[0].items() for b, q in trees[1].items() if a != b]
+        return pd.DataFrame(found, columns=["x_set", "y_set", "h"])
+
+    return x.unionByName(y).groupBy("_i", "_j").applyInPandas(compare, f"x_set {key}, y_set {key}, h double")
+
+
+def directed_polylines(points: DataFrame, pairs: DataFrame, limit: int = MAX_GROUP_POINTS) -> DataFrame:
+    """x_set, y_set, h of listed pairs whose points, by pt_id, are the corners of polylines: every point of a
+    segment of X counts, against the segments of Y."""
+    from setdist.intask import polylines
+
+    spark, names = points.sparkSession, coords(dims(points))
+    ship_package(spark)
+    check_sizes(points, limit)
+    side = lambda k, n: pairs.join(points.withColumnRenamed("set_id", k), k).select("x_set", "y_set", F.lit(n).alias("_side"), "pt_id", *names)
+    kinds = {f.name: f.dataType.simpleString() for f in pairs.schema}
+
+    def compare(key, rows):
+        h = polylines.directed(*(_sorted(rows[rows["_side"] == n], names) for n in (0, 1)))
+        return pd.DataFrame([] if h is None else [{"x_set": key[0], "y_set": key[1], "h": h}], columns=["x_set", "y_set", "h"])
+
+    both = side("x_set", 0).unionByName(side("y_set", 1))
+    return both.groupBy("x_set", "y_set").applyInPandas(compare, f"x_set {kinds['x_set']}, y_set {kinds['y_set']}, h double")
