@@ -56,7 +56,7 @@ def bucket_links(members: DataFrame, probes: DataFrame | None, verify: Callable[
     Of a group of like rows not every pair is formed. First each probe meets the least member of its buckets. Then,
     in rounds, rows meet a member drawn anew in their buckets if it is in another component by then, until few
     are left to meet. At last the rest does: a join names the other components of a bucket, and a second one their
-    members, so rows that belong together cost a row each. `members` and `probes` may have a struct `x`, on
+    members, so rows that belong together cost a row each. `members` and `probes` may have a column `x`, on
     which `fits` rules pairs out after the first step. Rows may repeat. Where buckets with many components would
     still make too many pairs, `crowd` turns those buckets' members (k, a, x, other: the component) into pairs."""
     own, rest = probes is None, ["x"] if fits else []
