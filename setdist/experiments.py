@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -111,6 +110,3 @@ def pruned_share(costs: DataFrame, *by: str) -> DataFrame:
     """Of searches: the mean share of sets whose distance was not taken."""
     return costs.groupBy(*by).agg(F.count("*").alias("searches"), F.avg(1 - F.col("evaluated") / F.greatest(F.col("total"), F.lit(1))).alias("pruned"))
 
-
-def as_array(values) -> np.ndarray:
-    return np.asarray(list(values), float)

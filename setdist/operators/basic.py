@@ -8,12 +8,9 @@ from pyspark.sql.window import Window
 
 from setdist.functions import boxes as B
 from setdist.functions.metrics import between_points
+from setdist.runtime import Scratch, partitions
 from setdist.sources.points import dims
 
-#: Point pairs that the quadratic plan may form.
-MAX_PAIRS = 50_000_000_000
-
-
 def set_boxes(points: DataFrame) -> DataFrame:
     """set_id, lo*, hi*, n: one partial and one final aggregate."""
     return points.groupBy("set_id").agg(*B.box_aggregates(dims(points)), F.count("*").alias("n"))
@@ -40,20 +37,12 @@ def nearest_by_force(x: DataFrame, y: DataFrame, pairs: DataFrame | None = None,
     """x_set, x_id, y_set, nn of every point of X to each set of Y, or to those `pairs` name."""
     d = dims(x)
     a, b = renamed(x, "x"), renamed(y, "y")
-    joined = a.crossJoin(b) if pairs is None else a.join(F.broadcast(pairs) if _small(pairs) else pairs, "x_set").join(b, "y_set")
+    joined = a.crossJoin(b) if pairs is None else a.join(pairs, "x_set").join(b, "y_set")
     apart = between_points(B.columns("xc", d), B.columns("yc", d), "sq_l2" if metric == "l2" else metric)
     near = joined.groupBy("x_set", "x_id", *[f"xc{i}" for i in range(d)], "y_set").agg(F.min(apart).alias("nn"))
     return near.select("x_set", "x_id", "y_set", (F.sqrt("nn") if metric == "l2" else F.col("nn")).alias("nn"))
 
 
-def _small(pairs: DataFrame) -> bool:
-    """Whether the plan is a list of a known length."""
-    try:
-        return "GlobalLimit" in pairs._jdf.queryExecution().optimizedPlan().toString()
-    except Exception:  # noqa: BLE001  a client without the JVM: no hint
-        return False
-
-
 def brute_directed(x: DataFrame, y: DataFrame, pairs: DataFrame | None = None, metric: str = "l2") -> DataFrame:
     """x_set, y_set, h by definition: every pair of points, the least of each, the greatest of those.
     Quadratic; the other plans and the tests are measured against it."""
@@ -70,7 +59,7 @@ def partial_directed(nearest: DataFrame, skip: int | None = None, quantile: floa
     whose X has no more than `skip` points has h null."""
     ranked = ranked_distances(nearest)
     if quantile is None:
-        wanted = F.lit(skip + 1)
+        ranked, wanted = ranked.filter(F.col("rank") <= skip + 1), F.lit(skip + 1)  # so that Spark keeps no more of a pair
     else:
         ranked = ranked.withColumn("_n", F.count("*").over(Window.partitionBy("x_set", "y_set")))
         wanted = F.floor((1 - F.lit(quantile)) * F.col("_n")) + 1
@@ -109,12 +98,37 @@ def within(points: DataFrame, pairs: DataFrame, eps: float) -> DataFrame:
     return known.join(exact, ["x_set", "y_set"], "left").select("x_set", "y_set", F.when(F.col("h").isNotNull(), F.col("h") <= eps).otherwise(F.col("ub") <= eps).alias("inside"))
 
 
-def directed_1d(x: DataFrame, y: DataFrame) -> DataFrame:
-    """x_set, y_set, h for one coordinate: the neighbours before and after in one sort of both."""
-    both = renamed(x, "x").select(F.col("x_set").alias("k"), F.col("xc0").alias("v"), F.lit(1).alias("s")).unionByName(y.select(F.col("set_id").alias("k"), F.col("c0").alias("v"), F.lit(0).alias("s")))
-    w = Window.partitionBy("k").orderBy("v", "s")
+def neighbours_1d(rows: DataFrame, by: list[str]) -> DataFrame:
+    """`rows` (by, v, s: 1 for X and 0 for Y, ...) of X with _b and _a, the greatest v of Y at or before and the least
+    at or after. Rows are dealt by ranges of (by, v), so a task has a range and not a whole group; what lies in a
+    group's other ranges comes from a row for each range."""
+    spark = rows.sparkSession
+    scratch = Scratch(spark, "line")
+    dealt = scratch.put(rows.repartitionByRange(partitions(spark, rows), *by, "v", "s").withColumn("_part", F.spark_partition_id()), "dealt")
+    w = Window.partitionBy(*by, "_part").orderBy("v", "s")
     value = F.when(F.col("s") == 0, F.col("v"))
-    before = F.last(value, True).over(w.rowsBetween(Window.unboundedPreceding, 0))
-    after = F.first(value, True).over(w.rowsBetween(0, Window.unboundedFollowing))
-    near = both.withColumn("b", before).withColumn("a", after).filter("s = 1 and (b is not null or a is not null)")
-    return near.groupBy("k").agg(F.max(F.least(F.col("v") - F.col("b"), F.col("a") - F.col("v"))).alias("h")).select(F.col("k").alias("x_set"), F.col("k").alias("y_set"), "h")
+    ends = dealt.groupBy(*by, "_part").agg(F.min(value).alias("lo"), F.max(value).alias("hi"))
+    parts = Window.partitionBy(*by).orderBy("_part")
+    ends = ends.select(*by, "_part", F.max("hi").over(parts.rowsBetween(Window.unboundedPreceding, -1)).alias("_before"), F.min("lo").over(parts.rowsBetween(1, Window.unboundedFollowing)).alias("_after"))
+    near = dealt.withColumn("_b", F.last(value, True).over(w.rowsBetween(Window.unboundedPreceding, 0))).withColumn("_a", F.first(value, True).over(w.rowsBetween(0, Window.unboundedFollowing))).filter("s = 1")
+    same = near["_part"] == ends["_part"]
+    for c in by:
+        same = same & near[c].eqNullSafe(ends[c])
+    return near.join(ends, same).select(*[near[c] for c in near.columns if c not in ("_b", "_a", "_part")], F.coalesce(near["_b"], ends["_before"]).alias("_b"), F.coalesce(near["_a"], ends["_after"]).alias("_a"))
+
+
+def directed_1d(x: DataFrame, y: DataFrame) -> DataFrame:
+    """x_set, y_set, h for one coordinate: the neighbours before and after in one sort of both, whatever the size of a
+    set. Equal points count once."""
+    both = x.select(F.col("set_id").alias("k"), F.col("c0").alias("v"), F.lit(1).alias("s")).unionByName(y.select(F.col("set_id").alias("k"), F.col("c0").alias("v"), F.lit(0).alias("s"))).distinct()
+    near = neighbours_1d(both, ["k"]).filter("_b is not null or _a is not null")
+    return near.groupBy("k").agg(F.max(F.least(F.col("v") - F.col("_b"), F.col("_a") - F.col("v"))).alias("h")).select(F.col("k").alias("x_set"), F.col("k").alias("y_set"), "h")
+
+
+def bounds_to_set(cells: DataFrame, boxes: DataFrame, d: int) -> DataFrame:
+    """`cells` (set_id, lo*, hi*, ...) against the box of one whole set (`boxes`: one row of lo*, hi*, which is
+    broadcast): gap, far, lb and ub, what the searches on X alone know of a node."""
+    one = boxes.select(*[F.col(f"{e}{i}").alias(f"_y{e}{i}") for e in ("lo", "hi") for i in range(d)]).limit(1)
+    a, b = B.box("", d), B.box("_y", d)
+    met = cells.crossJoin(F.broadcast(one))
+    return met.select(*cells.columns, B.rect_gap(a, b).alias("gap"), B.rect_far(a, b).alias("far"), B.rect_lb(a, b).alias("lb"), B.rect_ub(a, b).alias("ub"))

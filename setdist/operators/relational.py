@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
 from setdist.functions import boxes as B
-from setdist.operators.basic import set_boxes
+from setdist.operators.basic import neighbours_1d, set_boxes
 from setdist.plans.frontier import nn_join
 from setdist.sources.points import coords, dims
 
@@ -76,12 +76,10 @@ def traj_time_overlap(a: DataFrame, b: DataFrame, width: float) -> DataFrame:
 
 def asof_nearest(a: DataFrame, b: DataFrame) -> DataFrame:
     """a_id, gap: for each point of A the distance in c0 to the nearest of B of its group, by one sort of
-    both. Without one in its group the gap is null."""
-    both = a.select("set_id", "pt_id", "c0", F.lit(1).alias("s")).unionByName(b.select("set_id", F.lit(None).cast("long").alias("pt_id"), "c0", F.lit(0).alias("s")))
-    w = Window.partitionBy("set_id").orderBy("c0", "s")
-    value = F.when(F.col("s") == 0, F.col("c0"))
-    before, after = F.last(value, True).over(w.rowsBetween(Window.unboundedPreceding, 0)), F.first(value, True).over(w.rowsBetween(0, Window.unboundedFollowing))
-    return both.withColumn("_b", before).withColumn("_a", after).filter("s = 1").select(F.col("pt_id").alias("a_id"), F.least(F.col("c0") - F.col("_b"), F.col("_a") - F.col("c0")).alias("gap"))
+    both, whatever the size of a group. Without one in its group the gap is null."""
+    side = lambda t, n: t.select("set_id", F.col("c0").alias("v"), F.lit(n).alias("s"), (F.col("pt_id") if n else F.lit(None).cast("long")).alias("pt_id"))
+    near = neighbours_1d(side(a, 1).unionByName(side(b, 0).distinct()), ["set_id"])
+    return near.select(F.col("pt_id").alias("a_id"), F.least(F.col("v") - F.col("_b"), F.col("_a") - F.col("v")).alias("gap"))
 
 
 def coverage(served: DataFrame, by: list[str], grouping: str = "sets") -> DataFrame:

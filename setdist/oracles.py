@@ -111,3 +111,28 @@ def grouped_nearest() -> str:
 all_ AS (SELECT x.s, x.p AS xp, y.p AS yp, {dist()} AS d FROM x JOIN y ON x.s = y.s),
 r AS (SELECT *, row_number() OVER (PARTITION BY s, xp ORDER BY d, yp) AS r FROM all_),
 nn AS (SELECT s, xp, yp, d AS nn FROM r WHERE r = 1)"""
+
+
+def cells_to_set(points: str, cells: str, query) -> str:
+    """Bounds of each cell's box to the box of one set; `cells` is what follows the points' CTE."""
+    a, b = [[(f"a.lo{i}", f"a.hi{i}") for i in (0, 1)], [(f"b.lo{i}", f"b.hi{i}") for i in (0, 1)]]
+    text = {
+        "gap": _boxes_apart("min", a, b),
+        "far": _boxes_apart("max", a, b),
+        "lb": "greatest(" + ", ".join(_boxes_apart("min", f, b) for f in _faces(a)) + ")",
+        "ub": "greatest(" + ", ".join("least(" + ", ".join(_boxes_apart("max", f, g) for g in _faces(b)) + ")" for f in _faces(a)) + ")",
+    }
+    shown = ", ".join(f"round({v}, 6) AS {k}" for k, v in text.items())
+    return f"WITH p AS ({points}), a AS (SELECT {cells}), b AS (SELECT * FROM ({BOXES}) WHERE s = {query}) SELECT set_id, cell, {shown} FROM a, b"
+
+
+def to_polyline(points: str, pairs: str) -> str:
+    """From the points of X to the segments between neighbours of Y by c0 and id."""
+    dot = "((x.c0 - g.c0) * (g.e0 - g.c0) + (x.c1 - g.c1) * (g.e1 - g.c1))"
+    size = "((g.e0 - g.c0) * (g.e0 - g.c0) + (g.e1 - g.c1) * (g.e1 - g.c1))"
+    t = f"CASE WHEN {size} > 0 THEN least(greatest({dot} / {size}, 0), 1) ELSE 0 END"
+    off = [f"(x.c{i} - g.c{i} - ({t}) * (g.e{i} - g.c{i}))" for i in (0, 1)]
+    return f"""WITH p AS ({points}), prs AS ({pairs}),
+g AS (SELECT s, c0, c1, coalesce(lead(c0) OVER w, c0) AS e0, coalesce(lead(c1) OVER w, c1) AS e1 FROM p WINDOW w AS (PARTITION BY s ORDER BY c0, p)),
+nn AS (SELECT xs, ys, x.p, min({off[0]} * {off[0]} + {off[1]} * {off[1]}) AS d FROM prs JOIN p x ON x.s = xs JOIN g ON g.s = ys GROUP BY 1, 2, 3)
+SELECT xs AS x_set, ys AS y_set, round(sqrt(max(d)), 6) AS h FROM nn GROUP BY 1, 2"""

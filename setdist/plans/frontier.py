@@ -10,7 +10,7 @@ from __future__ import annotations
 import math
 from dataclasses import dataclass
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -96,7 +96,7 @@ def _open(pairs: DataFrame, a: Cells, b: Cells, level: int, above: int | None) -
     return kept.join(up(xs, "xc", "xp"), ["set_id", "xp"]).join(up(ys, "yc", "yp"), ["set_id", "yp"]).drop("xp", "yp")
 
 
-def candidates(a: Cells, b: Cells, levels: list[int], scratch: Scratch, skip: int | None = None, k: int = 1, floor: DataFrame | None = None) -> DataFrame:
+def candidates(a: Cells, b: Cells, levels: list[int], scratch: Scratch, skip: int | None = None, k: int = 1, floor: DataFrame | None = None, trace: list | None = None) -> DataFrame:
     """set_id, xc, yc, ub at the finest level, and the Y boxes: the cells of Y that may hold one of the
     k nearest of some point of an X cell. With `skip` set, X cells that can't hold one of the
     skip + 1 farthest points go as well.
@@ -133,6 +133,9 @@ def candidates(a: Cells, b: Cells, levels: list[int], scratch: Scratch, skip: in
             now = now.join(bars, "set_id", "left").filter(F.col("_bar").isNull() | (F.col("ub") >= F.col("_bar")))
         keep = ["set_id", "xc", "yc", "ub", *[f"b{e}{i}" for e in ("lo", "hi") for i in range(d)]]
         pairs = scratch.put(now.select(*keep), f"kept{level}")
+        if trace is not None:
+            alive = pairs.agg(F.count("*").alias("n"), F.count_distinct("set_id", "xc").alias("x"), F.count_distinct("set_id", "yc").alias("y")).first()
+            trace.append((level, a.at[level].count(), b.at[level].count(), scratch.spark.read.parquet(f"{scratch.root}/open{level}").count(), alive["n"], alive["x"], alive["y"], scratch.bytes(f"open{level}") + scratch.bytes(f"kept{level}")))
         scratch.drop(f"open{level}")
         if above is not None:
             scratch.drop(f"kept{above}")
@@ -180,6 +183,35 @@ def nn_join(x: DataFrame, y: DataFrame, skip: int | None = None, sample_from: in
     return near.select("set_id", "x_id", F.col("m.y_id").alias("y_id"), F.sqrt("m.d2").alias("nn"))
 
 
+def level_report(x: DataFrame, y: DataFrame, skip: int = 0) -> DataFrame:
+    """What the levels of nn_join cost: level, x_cells, y_cells (in all), opened (candidate pairs of cells), kept (left
+    after the bounds), x_alive, y_alive (cells among those) and bytes written. A row a level, so a round."""
+    scratch, trace = Scratch(x.sparkSession, "levels"), []
+    built = cells(x, y, scratch)
+    if built is not None:
+        candidates(built.a, built.b, built.levels, scratch, skip, trace=trace)
+    return x.sparkSession.createDataFrame(trace, "level int, x_cells long, y_cells long, opened long, kept long, x_alive long, y_alive long, bytes long")
+
+
+def save_cells(points: DataFrame, path: str, lo: list[float], width: list[float], levels: list[int]) -> None:
+    """The cell tables of `levels` on one grid, as files by level that are sorted by set and cell, so a reader of some
+    cells skips the rest by the files' statistics."""
+    scratch, out = Scratch(points.sparkSession, "cells"), None
+    built = Cells(points, lo, width, sorted(levels), scratch, "c")
+    for level in levels:
+        one = built.at[level].withColumn("level", F.lit(level))
+        out = one if out is None else out.unionByName(one)
+    out.repartitionByRange("level", "set_id", "cell").sortWithinPartitions("level", "set_id", "cell").write.mode("overwrite").partitionBy("level").parquet(path)
+
+
+def load_cells(spark: SparkSession, path: str, level: int, near: list[tuple[float, float]] | None = None) -> DataFrame:
+    """The cells of a level, or those that meet a box (low and high by coordinate); both reach the scan."""
+    out = spark.read.parquet(path).filter(F.col("level") == level)
+    for i, (low, high) in enumerate(near or []):
+        out = out.filter((F.col(f"hi{i}") >= low) & (F.col(f"lo{i}") <= high))
+    return out.drop("level")
+
+
 def knn_join(x: DataFrame, y: DataFrame, k: int) -> DataFrame:
     """set_id, x_id, rank, y_id, nn: the k nearest (equals: the least y_id)."""
     scratch = Scratch(x.sparkSession, "knn")
@@ -199,7 +231,7 @@ def directed(x: DataFrame, y: DataFrame, skip: int = 0, witness: bool = False) -
     if skip == 0:
         best = near.groupBy("set_id").agg(F.max(F.struct(F.col("nn"), (-F.col("x_id")).alias("_x"), F.col("y_id"))).alias("m"))
         return best.select("set_id", F.col("m.nn").alias("h"), *([(-F.col("m._x")).alias("x_id"), F.col("m.y_id").alias("y_id")] if witness else []))
-    ranked = near.withColumn("_r", F.row_number().over(Window.partitionBy("set_id").orderBy(F.desc("nn"), "x_id")))
+    ranked = near.withColumn("_r", F.row_number().over(Window.partitionBy("set_id").orderBy(F.desc("nn"), "x_id"))).filter(F.col("_r") <= skip + 1)
     pick = lambda c: F.max(F.when(F.col("_r") == skip + 1, F.col(c)))
     return ranked.groupBy("set_id").agg(pick("nn").alias("h"), *([pick("x_id").alias("x_id"), pick("y_id").alias("y_id")] if witness else []))
 

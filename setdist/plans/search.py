@@ -20,6 +20,8 @@ from setdist.plans import frontier
 from setdist.runtime import Scratch, ship_package
 from setdist.sources.points import coords, dims
 
+#: Pairs of points of two sets up to which all of them are the cheapest way.
+PLAIN_PAIRS = 1_000_000
 #: Pairs of boxes that the join of many queries may form.
 MAX_BOX_PAIRS = 1_000_000_000
 
@@ -58,15 +60,17 @@ def sampled_bound(q, points, mode: str, size: int = 16) -> float:
 
 
 class Searcher:
-    """One query against a collection. Boxes with lower bounds are written once; each step takes the
-    next sets by bound and compares them exactly, one set a task, in parallel. The query's points
-    are then held by the driver and the tasks; if it or a set has more than `limit` points, the
-    frontier compares instead and nothing is held."""
-
-    def __init__(self, query: DataFrame, data: DataFrame, mode: str = "sym", method: str = "inc_gap", estimator: str = "face", batch: int = 16, limit: int = MAX_GROUP_POINTS):
+    """One query against a collection. Boxes with lower bounds are written once. For the k best the next sets by bound
+    are compared exactly, one set a task, and their k-th distance is the ceiling of one pass over all that are
+    left under it, so the collection is read twice. Browsing without k takes batches of a fixed size. The
+    query's points are held by the driver and the tasks; if it or a set has more than `limit` points, the
+    frontier compares instead and nothing is held. method "auto" takes every pair of points of small sets, in
+    array steps, and opens the trees of larger ones."""
+
+    def __init__(self, query: DataFrame, data: DataFrame, mode: str = "sym", method: str = "auto", estimator: str = "face", batch: int = 64, limit: int = MAX_GROUP_POINTS):
         self.spark, self.d, self.mode, self.method, self.batch, self.data = data.sparkSession, dims(data), mode, method, batch, data
         ship_package(self.spark)
-        self.report, self.known, names, self.k, self.ceiling = Report(), None, coords(self.d), None, float("inf")
+        self.report, self.known, names, self.ceiling = Report(), None, coords(self.d), float("inf")
         self.points = query.select("pt_id", *names)
         held = self.points.orderBy("pt_id", *names).limit(limit + 1).collect()
         if not held:
@@ -92,10 +96,16 @@ class Searcher:
         def compare(rows):
             import numpy as np
 
+            from setdist.functions import arrays as A
+
             points, q = rows.sort_values(["pt_id", *names])[names].to_numpy(float), np.array(query)
+            if method == "auto" and len(points) * len(q) <= PLAIN_PAIRS:
+                there = A.brute(q, points).max() if mode != "to" else 0.0
+                back = A.brute(points, q).max() if mode != "from" else 0.0
+                return pd.DataFrame({"set_id": [rows["set_id"].iloc[0]], "dist": [float(np.sqrt(max(there, back)))]})
             if ceiling < float("inf") and sampled_bound(q, points, mode) > ceiling * (1 + 1e-12):
                 return pd.DataFrame({"set_id": [rows["set_id"].iloc[0]], "dist": [float("inf")]})
-            return pd.DataFrame({"set_id": [rows["set_id"].iloc[0]], "dist": [distance(Tree(q), Tree(points), mode, method, Costs())]})
+            return pd.DataFrame({"set_id": [rows["set_id"].iloc[0]], "dist": [distance(Tree(q), Tree(points), mode, "inc_gap" if method == "auto" else method, Costs())]})
 
         return rest.groupBy("set_id").applyInPandas(compare, f"set_id {key}, dist double")
 
@@ -124,18 +134,34 @@ class Searcher:
             yield self.exact([r["set_id"] for r in now]), rest[0]["lb"] if rest else float("inf")
             if not rest:
                 return
-            size *= 2
+
+    def best(self, k: int) -> list[tuple]:
+        """The k nearest as (set_id, distance), equals by set_id. Twice `batch` rows, or k, come to the driver."""
+        if self.known is None:
+            return []
+        self.report.total = self.known.count()
+        first = self.known.orderBy("lb", "set_id").limit(max(self.batch, k)).collect()
+        found = self.exact([r["set_id"] for r in first]) if first else []
+        found = sorted(((dist, i) for i, dist in found))[:k]
+        self.ceiling = found[-1][0] if len(found) == k else float("inf")
+        if len(first) == self.report.total:
+            return [(i, dist) for dist, i in found]
+        last = first[-1]
+        after = (F.col("lb") > last["lb"]) | ((F.col("lb") == last["lb"]) & (F.col("set_id") > F.lit(last["set_id"])))
+        rest = self.known.filter(after & (F.col("lb") <= self.ceiling * (1 + 1e-12))).select("set_id")
+        got = Scratch(self.spark, "search").put(self.compared(rest), "rest")
+        tally = got.agg(F.count("*").alias("n"), F.count(F.when(F.col("dist") == float("inf"), 1)).alias("gone")).first()
+        self.report.evaluated += tally["n"]
+        self.report.abandoned += tally["gone"]
+        near = got.filter(F.col("dist") < float("inf")).orderBy("dist", "set_id").limit(k).collect()
+        return [(i, dist) for dist, i in sorted([*found, *((r["dist"], r["set_id"]) for r in near)])[:k]]
 
     def browse(self) -> Iterator[tuple]:
         """(set_id, distance) in increasing distance, equals by set_id, each once it is certain."""
         held: list = []
-        best: list[float] = []
         for found, least in self.steps():
             for i, dist in found:
                 heapq.heappush(held, (dist, i))
-            if self.k:  # only the k best are asked for: what is over the k-th so far can't be one
-                best = sorted([*best, *(dist for _, dist in found)])[: self.k]
-                self.ceiling = best[-1] if len(best) == self.k else float("inf")
             while held and held[0][0] < least:
                 dist, i = heapq.heappop(held)
                 yield i, dist
@@ -156,12 +182,7 @@ def _result(data: DataFrame, rows: list[tuple]) -> DataFrame:
 def traj_search(query: DataFrame, data: DataFrame, mode: str = "sym", k: int = 10, report: Report | None = None, **options) -> DataFrame:
     """rank, set_id, dist of the k sets at the least distance: from the query, to it, or both."""
     s = Searcher(query, data, mode, **options)
-    s.k = k
-    rows = []
-    for row in s.browse():
-        rows.append(row)
-        if len(rows) == k:
-            break
+    rows = s.best(k)
     if report is not None:
         report.total, report.evaluated, report.abandoned = s.report.total, s.report.evaluated, s.report.abandoned
     return _result(data, rows)

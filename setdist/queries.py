@@ -10,16 +10,18 @@ from pyspark.sql import functions as F
 from setdist import oracles as O
 from setdist.functions import boxes as B
 from setdist.operators import basic, relational
-from setdist.operators.pairwise import cost_report, pairwise, tree_nodes
+from setdist import experiments as E
+from setdist.operators.pairwise import all_pairs_by_blocks, cost_report, directed_polylines, pairwise, tree_nodes
 from setdist.plans import auto, frontier, search
+from setdist.runtime import Scratch
 from setdist.sources import points as P
 from setdist.sources.trajgen import trajgen
 from setdist.streaming import live
 
 QUERIES: dict = {}
 SQL: dict = {}
-#: Ordered pairs compared, the query set of searches, and its batch.
-PAIRS, QUERY = 20, 0
+#: Ordered pairs compared, and the query set of searches.
+PAIRS, QUERY = 200, 0
 
 
 def query(name: str, sql: str | None = None):
@@ -109,13 +111,14 @@ def _(spark, sf):
 
 
 def _embedded(name: str, d: int, method: str):
+    """All 90 pairs of the ten labels."""
     metric = f"sqrt(list_sum(list_transform(range(1, {d + 1}), lambda i: (x.v[i] - y.v[i]) * (x.v[i] - y.v[i]))))"
 
     def run(spark, sf):
         x = P.embeddings(d)(spark, sf)
-        return rounded(pairwise(x, x, _pairs(x, 30), method), "h")
+        return rounded(pairwise(x, x, _pairs(x, 90), method), "h")
 
-    query(name, O.directed(O.POINTS["embeddings"], O.listed(30), metric=metric))(run)
+    query(name, O.directed(O.POINTS["embeddings"], O.listed(90), metric=metric))(run)
 
 
 _embedded("directed_embeddings64", 64, "block")
@@ -135,16 +138,18 @@ for _name in ("two_pass", "carry", "joint"):
     _both_ways(f"symmetric_{_name}", _name)
 
 
-def _skipping(name: str, skip: int):
+def _skipping(name: str, skip: int, method: str = "inc_gap"):
     def run(spark, sf):
         x = P.events(spark, sf)
-        return rounded(pairwise(x, x, _pairs(x), "inc_gap", skip=skip), "h")
+        return rounded(pairwise(x, x, _pairs(x), method, skip=skip), "h")
 
     query(name, O.partial(_EV, _LISTED, f"{skip + 1}"))(run)
 
 
 for _skip in (1, 3, 10):
     _skipping(f"partial_l{_skip}", _skip)
+for _method in ("scan", "df", "bf", "inc"):
+    _skipping(f"partial_l3_{_method}", 3, _method)
 
 
 @query("partial_frontier_l3", O.partial(_EV, _LISTED, "4"))
@@ -171,6 +176,23 @@ def _(spark, sf):
     return rounded(frontier.directed(P.customers(spark, sf), P.suppliers(spark, sf), witness=True), "h")
 
 
+def _witness(name: str, method: str):
+    def run(spark, sf):
+        x = P.events(spark, sf)
+        return rounded(pairwise(x, x, _pairs(x), method, witness=True), "h")
+
+    query(name, O.nearest(_EV, _LISTED) + f", far AS (SELECT nn.xs, nn.xp, nn.ys, nn.nn, row_number() OVER (PARTITION BY xs, ys ORDER BY nn DESC, xp) AS r FROM nn), w AS (SELECT far.*, y.p AS yp, row_number() OVER (PARTITION BY far.xs, far.ys ORDER BY {O.dist()}, y.p) AS k FROM far JOIN p x ON x.s = far.xs AND x.p = far.xp JOIN q y ON y.s = far.ys WHERE r = 1) SELECT xs AS x_set, ys AS y_set, round(nn, 6) AS h, xp AS x_id, yp AS y_id FROM w WHERE k = 1")(run)
+
+
+for _method in ("scan", "df", "bf", "inc", "inc_gap"):
+    _witness(f"witness_{_method}", _method)
+
+
+@query("directed_by_blocks", O.directed(O.POINTS["parts"], O.ALL))
+def _(spark, sf):
+    return rounded(all_pairs_by_blocks(P.parts(spark, sf)), "h")
+
+
 @query("within_threshold", O.nearest(_EV, _LISTED) + " SELECT xs AS x_set, ys AS y_set, max(nn) <= 60 AS inside FROM nn GROUP BY 1, 2")
 def _(spark, sf):
     x = P.events(spark, sf)
@@ -212,6 +234,34 @@ def _(spark, sf):
     return rounded(x.groupBy("set_id", "cell").agg(F.count("*").alias("n"), F.min("c1").alias("lo1"), F.max("c1").alias("hi1")), "lo1", "hi1")
 
 
+_CELLS_SQL = f"WITH p AS ({_EV}) SELECT s AS set_id, ({_X} & 1) | (({_Y} & 1) << 1) | (({_X} >> 1) << 2) | (({_Y} >> 1) << 3) AS cell, count(*) AS n, min(c0) AS lo0, max(c0) AS hi0, min(c1) AS lo1, max(c1) AS hi1 FROM p GROUP BY 1, 2"
+
+
+def _stored(spark, sf) -> DataFrame:
+    path = f"{Scratch(spark, 'stored').root}/cells"
+    frontier.save_cells(P.events(spark, sf), path, [0.0, 0.0], [720.0, 500.0], [1, 2])
+    return frontier.load_cells(spark, path, 2)
+
+
+@query("cells_stored", f"SELECT set_id, cell, n, round(lo1, 6) AS lo1, round(hi1, 6) AS hi1 FROM ({_CELLS_SQL}) WHERE hi0 >= 100 AND lo0 <= 200 AND hi1 >= 20 AND lo1 <= 60")
+def _(spark, sf):
+    path = f"{Scratch(spark, 'stored').root}/cells"
+    frontier.save_cells(P.events(spark, sf), path, [0.0, 0.0], [720.0, 500.0], [1, 2])
+    return rounded(frontier.load_cells(spark, path, 2, [(100.0, 200.0), (20.0, 60.0)]).select("set_id", "cell", "n", "lo1", "hi1"), "lo1", "hi1")
+
+
+@query("cells_to_set", O.cells_to_set(_EV, _CELLS_SQL.split(") SELECT", 1)[1], QUERY))
+def _(spark, sf):
+    one = basic.set_boxes(_one(P.events(spark, sf), QUERY))
+    return rounded(basic.bounds_to_set(_stored(spark, sf), one, 2).select("set_id", "cell", "gap", "far", "lb", "ub"), "gap", "far", "lb", "ub")
+
+
+@query("frontier_report")
+def _(spark, sf):
+    x, y, _ = frontier.grouped(P.lineitem_by_flag(spark, sf), _named(spark, _FLAGS))
+    return frontier.level_report(x, y)
+
+
 @query("bounds_by_depth")
 def _(spark, sf):
     x = P.events(spark, sf)
@@ -368,27 +418,93 @@ def _(spark, sf):
     return rounded(both.withColumn("h", F.greatest("h_ab", "h_ba")), "h_ab", "h_ba", "h")
 
 
-def _sweep(name: str, vary_x: bool):
-    parts = []
-    for r in (100, 200, 300, 400, 500):
-        small, full = O.resampled(O.POINTS["lineitem_by_supplier"], r), O.resampled(O.POINTS["lineitem_by_supplier"], 500)
-        x, y = (small, full) if vary_x else (full, small)
-        parts.append(f"SELECT CAST({r} AS INT) AS size, * FROM ({O.directed(x, O.listed(4), other=y)})")
+def _sweep_sql(source: str, sizes, fixed: int, count: int, vary: str, extra: str = "") -> str:
+    parts, full = [], O.resampled(O.POINTS[source], fixed)
+    for r in sizes:
+        small = O.resampled(O.POINTS[source], r)
+        x, y = (small, full) if vary == "x" else (full, small)
+        parts.append(f"SELECT CAST({r} AS INT) AS size, *{extra} FROM ({O.directed(x, O.listed(count), other=y)})")
+    return " UNION ALL ".join(parts)
+
+
+def _resampled(name: str, vary: str):
+    sizes = (100, 200, 300, 400, 500)
 
     def run(spark, sf):
-        full, out = P.resample(P.lineitem_by_supplier(spark, sf), 500), None
-        pairs = _pairs(full, 4)
-        for r in (100, 200, 300, 400, 500):
-            small = P.resample(P.lineitem_by_supplier(spark, sf), r)
-            one = pairwise(*((small, full) if vary_x else (full, small)), pairs, "inc_gap").select(F.lit(r).alias("size"), "x_set", "y_set", "h")
-            out = one if out is None else out.unionByName(one)
-        return rounded(out, "h")
+        x = P.lineitem_by_supplier(spark, sf)
+        return rounded(E.sweep(x, _pairs(x), vary, sizes, 500, ("inc_gap",)).select("size", "x_set", "y_set", "h"), "h")
+
+    query(name, _sweep_sql("lineitem_by_supplier", sizes, 500, PAIRS, vary))(run)
+
+
+def _costs(vary: str):
+    """Costs of all methods at 400 to 2000 points of one side and 2000 of the other: on 200 pairs of generated paths, and
+    on 20 of suppliers' lines, whose sets overlap wholly; there the distances are held against SQL too."""
+
+    def paths(spark, sf):
+        x = trajgen(spark, 60, E.FIXED)
+        return E.means(E.sweep(x, _pairs(x), vary), "size", "method")
+
+    def lines(spark, sf):
+        x = P.lineitem(spark, sf)
+        costs = E.sweep(x, _pairs(x, 20), vary)
+        return rounded(costs.groupBy("size", "x_set", "y_set").agg(F.max("h").alias("h"), (F.max("h") - F.min("h") <= 1e-9 * F.max("h")).alias("methods_agree")), "h")
+
+    def line_costs(spark, sf):
+        x = P.lineitem(spark, sf)
+        return E.means(E.sweep(x, _pairs(x, 20), vary), "size", "method")
+
+    query(f"cost_sweep_{vary}")(paths)
+    query(f"cost_sweep_{vary}_lines")(line_costs)
+    query(f"sweep_{vary}_lines", _sweep_sql("lineitem", E.SIZES, E.FIXED, 20, vary, ", true AS methods_agree"))(lines)
+
+
+for _name in ("x", "y"):
+    _resampled(f"resample_sweep_{_name}", _name)
+    _costs(_name)
+
+
+# searches by method and number of results
+
+def _day_sets(spark, sf) -> DataFrame:
+    return P.sets_with(P.events_by_day(spark, sf), 4)
+
+
+@query("search_costs_days")
+def _(spark, sf):
+    x = _day_sets(spark, sf)
+    found = E.search_costs(x.filter("set_id % 100 = 0"), x)
+    return found.groupBy("method", "k").agg(F.count("*").alias("searches"), F.avg("evaluated").alias("evaluated"), F.avg(1 - F.col("evaluated") / F.col("total")).alias("pruned"), *[F.avg(c).alias(c) for c in ("nodes", "dists", "bound_evals", "pq_cmps", "millis")])
+
+
+@query("search_days", f"""WITH p0 AS ({O.POINTS['events_by_day']}), p AS (SELECT * FROM p0 WHERE s IN (SELECT s FROM p0 GROUP BY s HAVING count(*) >= 4)),
+f AS (SELECT q, s, max(nn) AS f FROM (SELECT x.s AS q, y.s, x.p, min({O.dist()}) AS nn FROM p x JOIN p y ON x.s % 100 = 0 AND y.s <> x.s GROUP BY 1, 2, 3) GROUP BY 1, 2),
+t AS (SELECT q, s, max(nn) AS t FROM (SELECT x.s AS q, y.s, y.p, min({O.dist()}) AS nn FROM p x JOIN p y ON x.s % 100 = 0 AND y.s <> x.s GROUP BY 1, 2, 3) GROUP BY 1, 2),
+r AS (SELECT q, greatest(f, t) AS d, row_number() OVER (PARTITION BY q ORDER BY greatest(f, t)) AS k FROM f JOIN t USING (q, s))
+SELECT q AS query, CAST(k AS INT) AS k, round(d, 6) AS dist, true AS methods_agree FROM r WHERE k IN (1, 5, 10, 20, 50)""")
+def _(spark, sf):
+    x = _day_sets(spark, sf)
+    found = E.search_costs(x.filter("set_id % 100 = 0"), x)
+    return rounded(found.groupBy("query", "k").agg(F.max("dist").alias("dist"), (F.max("dist") - F.min("dist") <= 1e-9 * F.max("dist")).alias("methods_agree")), "dist")
 
-    query(name, " UNION ALL ".join(parts))(run)
 
+@query("search_costs_paths")
+def _(spark, sf):
+    x = trajgen(spark, 60, E.FIXED)
+    return E.search_costs(x.filter("set_id % 30 = 0"), x)
+
+
+@query("search_costs_users")
+def _(spark, sf):
+    x = P.sets_with(P.events(spark, sf), 60)
+    return E.search_costs(x.filter("set_id % 50 = 7"), x)
 
-_sweep("resample_sweep_x", True)
-_sweep("resample_sweep_y", False)
+
+@query("overlap_quartiles")
+def _(spark, sf):
+    x = P.orders(spark, sf)
+    few = P.sets_with(x.filter("set_id % 20 = 0"), 2)
+    return E.overlap_quartiles(few, _pairs(few))
 
 
 def _every_pair(name: str, source: str):
@@ -512,10 +628,16 @@ def _(spark, sf):
     return rounded(near.select("x_set", "y_set", "x_id", F.rank().over(w).alias("rnk"), F.dense_rank().over(w).alias("dense"), F.ntile(4).over(w.orderBy(F.desc("nn"), "x_id")).alias("quarter"), F.percent_rank().over(w).alias("share")), "share")
 
 
-@query("polyline_distance")
+@query("polylines_both_sides")
+def _(spark, sf):
+    x = P.conversations(spark, sf)
+    return rounded(directed_polylines(x, _pairs(x)), "h")
+
+
+@query("polyline_distance", O.to_polyline(_EV, O.listed(20)))
 def _(spark, sf):
     x = P.events(spark, sf)
-    a, b, keys = frontier.grouped(x, _pairs(x, 6))
+    a, b, keys = frontier.grouped(x, _pairs(x, 20))
     return rounded(relational.directed_to_polyline(a, b).join(keys, "set_id").select("x_set", "y_set", "h"), "h")
 
 
@@ -570,7 +692,7 @@ for _name in ("l1", "linf", "sq_l2"):
 @query("cost_report")
 def _(spark, sf):
     x = P.lineitem_by_supplier(spark, sf)
-    return cost_report(x, x, _pairs(x, 5))
+    return cost_report(x, x, _pairs(x, 20))
 
 
 @query("tree_nodes")
@@ -599,7 +721,7 @@ def _stream(spark, sf):
 def _(spark, sf):
     fixed = _one(P.events(spark, sf), QUERY)
     name = f"running_{uuid.uuid4().hex}"
-    return rounded(live.to_memory(live.running_h(_stream(spark, sf).drop("ts"), fixed), name, "complete"), "h")
+    return rounded(live.to_files(live.running_h(_stream(spark, sf).drop("ts"), fixed), name, "complete"), "h")
 
 
 @query("stream_stateful_h", f"WITH p AS ({_EV}), nn AS (SELECT x.s, x.p, min({O.dist()}) AS nn FROM p x JOIN p y ON y.s = {QUERY} GROUP BY 1, 2) SELECT s AS set_id, round(max(nn), 6) AS h, count(*) AS n FROM nn GROUP BY 1")
@@ -608,22 +730,37 @@ def _(spark, sf):
     before = spark.conf.get(key)
     spark.conf.set(key, store)
     try:
-        rows = live.to_memory(live.stateful_h(_stream(spark, sf).drop("ts"), _one(P.events(spark, sf), QUERY)), f"state_{uuid.uuid4().hex}", "update")
+        rows = live.to_files(live.stateful_h(_stream(spark, sf).drop("ts"), _one(P.events(spark, sf), QUERY)), f"state_{uuid.uuid4().hex}", "update")
     finally:
         spark.conf.set(key, before)
     return rounded(rows.groupBy("set_id").agg(F.max("h").alias("h"), F.max("n").alias("n")), "h")
 
 
-@query("stream_windowed_boxes")
+@query("stream_windowed_boxes", f"""WITH p AS ({_EV}), late AS (SELECT max(ts) - INTERVAL 1 DAY AS mark FROM p)
+SELECT date_trunc('day', ts) AS start, date_trunc('day', ts) + INTERVAL 1 DAY AS "end", s AS set_id, round(min(c0), 6) AS lo0, round(max(c0), 6) AS hi0, min(c1) AS lo1, max(c1) AS hi1, count(*) AS n
+FROM p, late GROUP BY 1, 2, 3, mark HAVING date_trunc('day', ts) + INTERVAL 1 DAY <= mark""")
 def _(spark, sf):
-    return live.to_memory(live.windowed_boxes(_stream(spark, sf)), f"boxes_{uuid.uuid4().hex}", "append")
+    rows = _stream_boxes(spark, sf)
+    return rounded(rows.withColumns({c: F.col(c).cast("timestamp_ntz") for c in ("start", "end")}), "lo0", "hi0")
+
 
+def _stream_boxes(spark, sf):
+    return live.to_files(live.windowed_boxes(_stream(spark, sf)), f"boxes_{uuid.uuid4().hex}", "append")
 
-@query("stream_sessions")
+
+@query("stream_sessions", f"""WITH p AS ({_EV}), late AS (SELECT max(ts) - INTERVAL 1 DAY AS mark FROM p),
+n AS (SELECT *, CASE WHEN ts >= lag(ts) OVER w + INTERVAL 6 HOUR THEN 1 ELSE 0 END AS new FROM p WINDOW w AS (PARTITION BY s ORDER BY ts)),
+g AS (SELECT *, sum(new) OVER (PARTITION BY s ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM n)
+SELECT min(ts) AS start, max(ts) + INTERVAL 6 HOUR AS "end", s AS set_id, min(c1) AS lo1, max(c1) AS hi1, count(*) AS n FROM g, late GROUP BY s, k, mark HAVING max(ts) + INTERVAL 6 HOUR <= mark""")
 def _(spark, sf):
-    return live.to_memory(live.sessions(_stream(spark, sf)), f"sessions_{uuid.uuid4().hex}", "append")
+    rows = _stream_sessions(spark, sf)
+    return rows.withColumns({c: F.col(c).cast("timestamp_ntz") for c in ("start", "end")})
+
+
+def _stream_sessions(spark, sf):
+    return live.to_files(live.sessions(_stream(spark, sf)), f"sessions_{uuid.uuid4().hex}", "append")
 
 
 @query("stream_once_each", "SELECT event_id AS pt_id FROM events")
 def _(spark, sf):
-    return live.to_memory(live.once_each(_stream(spark, sf)).select("pt_id"), f"once_{uuid.uuid4().hex}", "append")
+    return live.to_files(live.once_each(_stream(spark, sf)).select("pt_id"), f"once_{uuid.uuid4().hex}", "append")

@@ -23,6 +23,8 @@ def shared_dir(spark: SparkSession) -> str:
     found = spark.conf.get("spark.checkpoint.dir", None) or sc.getConf().get("spark.checkpoint.dir")
     found = found or sc.getCheckpointDir()
     if not found:
+        if not sc.master.startswith("local") or sc.master.startswith("local-cluster"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
         found = "file://" + tempfile.mkdtemp(prefix="setdist-")
         sc.setCheckpointDir(found)
     return found.rstrip("/")
@@ -61,6 +63,9 @@ class Scratch:
             df.write.option("compression", compression).parquet(path)
         return self.spark.read.schema(df.schema).parquet(path)
 
+    def bytes(self, tag: str) -> int:
+        return int(self._fs.getContentSummary(self._path(f"{self.root}/{tag}")).getLength())
+
     def drop(self, tag: str) -> None:
         self._fs.delete(self._path(f"{self.root}/{tag}"), True)
 

@@ -21,9 +21,8 @@ def event_stream(spark: SparkSession, path: str, files: int = 1) -> DataFrame:
 
 def with_nearest(points: DataFrame, fixed: DataFrame) -> DataFrame:
     """The stream (or table) with nn, the distance to the nearest point of a set that stands still. Its
-    number of points is checked, since every worker holds its tree."""
-    from setdist.intask.searches import nearest
-    from setdist.intask.tree import Costs, Tree
+    number of points is checked, since every worker holds them; distances are taken in blocks of arrays."""
+    from setdist.functions import arrays as A
 
     spark, d = fixed.sparkSession, dims(fixed)
     ship_package(spark)
@@ -35,10 +34,10 @@ def with_nearest(points: DataFrame, fixed: DataFrame) -> DataFrame:
     def find(batches):
         import numpy as np
 
-        tree, c = Tree(np.array(shared.value, float)), Costs()
+        still = np.array(shared.value, float)
         for b in batches:
             at = np.stack([b.column(n).to_numpy(zero_copy_only=False) for n in names], 1) if b.num_rows else np.zeros((0, d))
-            nn = [float(np.sqrt(nearest(p, tree, c)[0])) for p in at]
+            nn = np.sqrt(A.brute(at, still)) if b.num_rows else np.zeros(0)
             yield pa.RecordBatch.from_arrays([*b.columns, pa.array(nn, pa.float64())], names=[*b.schema.names, "nn"])
 
     schema = ", ".join(f"{f.name} {f.dataType.simpleString()}" for f in points.schema) + ", nn double"
@@ -68,23 +67,35 @@ def once_each(points: DataFrame, late: str = "1 day") -> DataFrame:
     return points.withWatermark("ts", late).dropDuplicatesWithinWatermark(["pt_id"])
 
 
-def to_memory(stream: DataFrame, name: str, mode: str) -> DataFrame:
-    """Runs the stream over what is there and returns the memory sink's table."""
+def to_files(stream: DataFrame, name: str, mode: str) -> DataFrame:
+    """Runs the stream over what is there and returns the rows of its batches from files in the shared folder; no
+    row comes to the driver. In "append" all batches' rows count, in "complete" the last batch's; in "update"
+    a later batch's row is beside the earlier one's."""
     spark = stream.sparkSession
-    folder = Scratch(spark, name).root
-    query = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", folder).trigger(availableNow=True).start()
+    scratch = Scratch(spark, name)
+    numbers: list[int] = []
+
+    def write(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{scratch.root}/out/batch={number}")
+        numbers.append(number)
+
+    query = stream.writeStream.foreachBatch(write).outputMode(mode).option("checkpointLocation", f"{scratch.root}/log").trigger(availableNow=True).start()
     query.awaitTermination()
-    return spark.table(name)
+    if not numbers:
+        return spark.createDataFrame([], stream.schema)
+    wanted = numbers[-1:] if mode == "complete" else numbers
+    return spark.read.schema(stream.schema).parquet(*[f"{scratch.root}/out/batch={n}" for n in wanted])
 
 
 def search_each_batch(stream: DataFrame, history: DataFrame, k: int, put) -> object:
-    """A writer that, for each batch, finds the history sets most like each set so far in it (from the
-    incomplete set into whole ones) and hands (batch number, results) to `put`."""
-    from setdist.plans.search import traj_search
+    """A writer that, for each batch, finds the history sets most like each set of it (from the incomplete set into
+    whole ones, but not the one of its own id) in one join, and hands the batch's number and a table of q_id, rank,
+    set_id and dist to `put`."""
+    from setdist.plans.search import traj_knn_join
 
     def each(batch: DataFrame, number: int) -> None:
-        for row in batch.select("set_id").distinct().orderBy("set_id").toLocalIterator():
-            put(number, row["set_id"], traj_search(batch.filter(F.col("set_id") == row["set_id"]), history, "from", k))
+        rows = Scratch(batch.sparkSession, "batch").put(batch, "rows")
+        put(number, traj_knn_join(rows, history, "from", k))
 
     return stream.writeStream.foreachBatch(each)
 

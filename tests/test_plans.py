@@ -163,14 +163,14 @@ def test_stream_equals_batch(spark, sf_dir, tmp_path):
     fixed = P.events(spark, sf_dir).filter("set_id = 0")
     stream = live.event_stream(spark, f"{tmp_path}/events")
     for mode, name in (("complete", "rh_c"), ("update", "rh_u")):
-        rows = live.to_memory(live.running_h(stream.drop("ts"), fixed), name, mode).groupBy("set_id").agg(F.max("h").alias("h"), F.max("n").alias("n")).collect()
+        rows = live.to_files(live.running_h(stream.drop("ts"), fixed), name, mode).groupBy("set_id").agg(F.max("h").alias("h"), F.max("n").alias("n")).collect()
         batch = {r["set_id"]: (r["h"], r["n"]) for r in live.with_nearest(P.events(spark, sf_dir), fixed).groupBy("set_id").agg(F.max("nn").alias("h"), F.count("*").alias("n")).collect()}
         assert {r["set_id"]: (r["h"], r["n"]) for r in rows} == batch
     found = []
     few = stream.filter("set_id < 2")
-    query = live.search_each_batch(few, P.events(spark, sf_dir), 2, lambda n, i, r: found.append((i, r.count()))).option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
+    query = live.search_each_batch(few, P.events(spark, sf_dir), 2, lambda n, r: found.extend(r.collect())).option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
     query.awaitTermination()
-    assert {i for i, _ in found} == {0, 1} and all(n == 2 for _, n in found)
+    assert sorted((r["q_id"], r["rank"]) for r in found) == [(0, 1), (0, 2), (1, 1), (1, 2)] and all(r["set_id"] != r["q_id"] for r in found)
 
 
 def test_sql_functions(spark):
