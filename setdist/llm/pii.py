@@ -42,13 +42,13 @@ PATTERNS = {
     "secret": r"(?<![A-Za-z0-9])(?=[A-Za-z]*+[0-9])[A-Za-z0-9]{16,}+(?![A-Za-z0-9])",
     "account": r"(?<![A-Za-z0-9])[A-Z]{2}[0-9]{2}(?: ?[A-Z0-9]){11,30}+(?![A-Za-z0-9])",
     "identity": r"(?<![0-9-])[0-9]{3}-[0-9]{2}-[0-9]{4}(?![0-9-])",
-    "address": rf"(?<![\p{{L}}0-9])(?:[0-9]{{1,5}} (?:{_PROPER} ){{1,3}}{_any(STREETS)}(?!\p{{L}})|\p{{Lu}}\p{{L}}{{2,30}}(?:straße|strasse|weg|platz|allee|gasse) [0-9]{{1,4}}(?![0-9])|[0-9]{{1,4}},? (?:rue|avenue|boulevard|place|chemin) (?:(?:de|du|des|la|le) ){{0,2}}{_PROPER}|(?:Calle|Avenida|Plaza|Paseo) (?:(?:de|del|la|los|las) ){{0,2}}{_PROPER},? [0-9]{{1,4}}(?![0-9]))",
-    "name": rf"(?<![\p{{L}}0-9])(?:{_any(TITLES)}\.? {_PROPER}(?: {_PROPER})?|{_any(GIVEN_NAMES)}(?: \p{{Lu}}\.)? {_PROPER})",
+    "address": rf"(?=[0-9A-ZÀ-Þ])(?<![\p{{L}}0-9])(?:[0-9]{{1,5}} (?:{_PROPER} ){{1,3}}{_any(STREETS)}(?!\p{{L}})|\p{{Lu}}\p{{L}}{{2,30}}(?:straße|strasse|weg|platz|allee|gasse) [0-9]{{1,4}}(?![0-9])|[0-9]{{1,4}},? (?:rue|avenue|boulevard|place|chemin) (?:(?:de|du|des|la|le) ){{0,2}}{_PROPER}|(?:Calle|Avenida|Plaza|Paseo) (?:(?:de|del|la|los|las) ){{0,2}}{_PROPER},? [0-9]{{1,4}}(?![0-9]))",
+    "name": rf"(?=[A-Z])(?<![\p{{L}}0-9])(?:{_any(TITLES)}\.? {_PROPER}(?: {_PROPER})?|{_any(GIVEN_NAMES)}(?: \p{{Lu}}\.)? {_PROPER})",
 }
 #: What a text must have for a pattern to be worth a pass over it.
 NEEDS = {
     "email": r"@", "ip": r"[0-9]\.[0-9]", "card": r"[0-9]", "phone": r"\+[0-9]", "secret": r"[0-9]", "account": r"[A-Z]{2}[0-9]{2}", "identity": r"[0-9]-[0-9]{2}-[0-9]",
-    "address": rf"{_any(STREETS)}(?!\p{{L}})|(?:straße|strasse|weg|platz|allee|gasse) [0-9]|[0-9],? (?:rue|avenue|boulevard|place|chemin) |(?:Calle|Avenida|Plaza|Paseo) ", "name": rf"(?:{_any(TITLES)}\.?|{_any(GIVEN_NAMES)}) \p{{Lu}}",
+    "address": r"[0-9],? (?:\p{Lu}|rue |avenue |boulevard |place |chemin )|[egz] [0-9]|(?=[ACP])(?:Calle|Avenida|Plaza|Paseo) ", "name": rf"(?=[A-Z])(?:{_any(TITLES)}\.?|{_any(GIVEN_NAMES)}) \p{{Lu}}",
 }
 #: A value of a kind as its gazetteer knows it, and as it speaks against the kind.
 KNOWN = {
