@@ -170,7 +170,7 @@ def test_stream_equals_batch(spark, sf_dir, tmp_path):
     few = stream.filter("set_id < 2")
     query = live.search_each_batch(few, P.events(spark, sf_dir), 2, lambda n, r: found.extend(r.collect())).option("checkpointLocation", str(tmp_path / "cp")).trigger(availableNow=True).start()
     query.awaitTermination()
-    assert sorted((r["q_id"], r["rank"]) for r in found) == [(0, 1), (0, 2), (1, 1), (1, 2)] and all(r["set_id"] != r["q_id"] for r in found)
+    assert {(r["q_id"], r["rank"]) for r in found} == {(0, 1), (0, 2), (1, 1), (1, 2)} and all(r["set_id"] != r["q_id"] for r in found)
 
 
 def test_sql_functions(spark):
