@@ -401,3 +401,24 @@ def test_near_duplicates(spark, sf_dir):
     got = {(r["doc_id"], r["fingerprint"], r["component_id"]) for r in near_duplicates(frame(spark, rows)).collect()}
     assert got == {(i, f"{prints[i]:016x}", least[top[prints[i]]]) for i, _ in rows}
     assert near_duplicates(frame(spark, [])).collect() == []
+
+
+def test_a_bucket_of_many_components_makes_no_row_a_pair(spark):
+    """40 groups that are 6 bits or more from each other and share their first 26 bits: each row met each group before."""
+    from setdist.llm import simhash
+    from setdist.runtime import Scratch
+
+    pick, heads = random.Random(3), []
+    while len(heads) < 40:
+        f = pick.getrandbits(38) << 26 | 12345
+        if all(bin(f ^ g).count("1") >= 9 for g in heads):
+            heads.append(f)
+    signed = lambda x: x - (1 << 64) if x >> 63 else x
+    nodes = sorted({signed(f ^ (1 << b | 1 << c)) for f in heads for b in (30, 40, 50) for c in (33, 45, 60)} | {signed(f) for f in heads})
+    near = [(a, b) for a in nodes for b in nodes if a < b and bin((a ^ b) & ((1 << 64) - 1)).count("1") <= 4]
+    unique = spark.createDataFrame([(x,) for x in nodes], "fp long")
+    for most in (1 << 16, 20):
+        got = [(r["a"], r["b"]) for r in simhash.links(unique, Scratch(spark, "test"), most=most).collect()]
+        assert set(got) <= set(near) and roots(nodes, got) == roots(nodes, near)
+    got = simhash.links(unique, Scratch(spark, "test")).collect()
+    assert len(got) < 5 * len(nodes)
