@@ -4,7 +4,6 @@ from __future__ import annotations
 
 import re
 import zlib
-from collections.abc import Iterator
 from struct import pack
 
 import numpy as np
@@ -35,6 +34,19 @@ _LETTERS = re.compile(rb"(?:[a-z]|\xc3[\x80-\x96\x98-\xb6\xb8-\xbf])+")
 _workers: dict[str, WordEncoder] = {}
 
 
+class _Known(dict):
+    """Ids of pieces by piece; those that are asked for and missing are gathered, as empty ones."""
+
+    def __init__(self):
+        self.missing: set[bytes] = set()
+        self.failed = False
+
+    def __missing__(self, piece: bytes) -> bytes:
+        self.missing.add(piece)
+        self.failed = True
+        return b""
+
+
 class WordEncoder:
     """Ids of whole texts by a tokenizers file whose model drops white space and never joins letters
     with anything else, so that a text's ids are those of its pieces in a row. Pieces that were seen
@@ -56,7 +68,7 @@ class WordEncoder:
             raise ValueError("added tokens must be found in the text as it is")
         self.added = {t.content.encode("utf-8"): pack("<H", i) for i, t in added.items()}
         self.marks = re.compile(b"(" + b"|".join(re.escape(x) for x in sorted(self.added, key=len, reverse=True)) + b")") if added else None
-        self.known: dict[bytes, bytes] = {}
+        self.known = _Known()
         self.held = 0
 
     def pieces(self, text: bytes) -> list[bytes]:
@@ -91,18 +103,26 @@ class WordEncoder:
         cuts = np.searchsorted(np.array([a for a, _ in got.offsets], dtype=np.int64), starts)
         return {w: ids[a:b].tobytes() for w, a, b in zip(pieces, cuts, cuts[1:], strict=False)}
 
-    def batch(self, texts: list[bytes]) -> Iterator[bytes]:
-        split = [self.pieces(text) for text in texts]
-        here, new = self.known, set().union(*split).difference(self.known)
-        if new:
-            fresh = self.fresh(sorted(new))
+    def batch(self, texts: list[bytes]) -> list[bytes]:
+        """Each text is joined from what is remembered; those that had a missing piece are joined again."""
+        known, out, again = self.known, [], []
+        known.missing = set()
+        for k, text in enumerate(texts):
+            known.failed = False
+            words = self.pieces(text)
+            out.append(b"".join(map(known.__getitem__, words)))
+            if known.failed:
+                again.append((k, words))
+        if again:
+            fresh, here = self.fresh(sorted(known.missing)), known
             if (more := sum(len(p) + len(ids) + _OVERHEAD for p, ids in fresh.items())) + self.held <= REMEMBERED:
-                self.known.update(fresh)
+                known.update(fresh)
                 self.held += more
             else:
-                here = {w: self.known[w] if w in self.known else fresh[w] for w in set().union(*split)}
-        for words in split:
-            yield b"".join(map(here.__getitem__, words))
+                here = {w: known[w] if w in known else fresh[w] for w in set().union(*(words for _, words in again))}
+            for k, words in again:
+                out[k] = b"".join(map(here.__getitem__, words))
+        return out
 
 
 def _encoder(path: str) -> WordEncoder:
