@@ -52,3 +52,16 @@ def test_ranges_that_meet_are_made_once(spark):
     ends = {r["set_id"]: (r["lo"], r["hi"]) for r in x.groupBy("set_id").agg(F.min("c0").alias("lo"), F.max("c0").alias("hi")).collect()}
     want = sorted((a, b, round(max(p[0], q[0]), 2), round(min(p[1], q[1]), 2)) for a, p in ends.items() for b, q in ends.items() if a != b and p[0] <= q[1] and q[0] <= p[1])
     assert sorted(tuple(r) for r in relational.traj_time_overlap(x, x, 2.0, 2).collect()) == want
+
+
+def test_paths_go_along_the_points_of_a_table(spark, sf_dir):
+    import __spark_entry__ as entry
+
+    x = spark.createDataFrame([(1, 5, 0.0, 0.0), (1, 6, 3.0, 4.0), (1, 2, 3.0, 14.0), (2, 1, 7.0, 7.0)], "set_id long, pt_id long, c0 double, c1 double")
+    from setdist.sources.trajgen import along
+
+    got = sorted(tuple(r) for r in along(x.filter("pt_id <> 2"), 6).collect())
+    assert np.allclose([r[2:] for r in got[:6]], [(0.6 * i, 0.8 * i) for i in range(6)])
+    assert got[6:] == [(2, i, 7.0, 7.0) for i in range(6)]
+    users = spark.read.parquet(f"{sf_dir}/events.parquet").select("user_id").distinct().count()
+    assert entry.queries()["trajgen_paths"](spark, sf_dir).count() == 400 * users
