@@ -5,6 +5,7 @@ import numpy as np
 from setdist import experiments as E
 from setdist.intask import collection, searches
 from setdist.intask.tree import Costs, Tree
+from setdist.plans import search
 from setdist.sources.trajgen import trajgen
 
 
@@ -26,3 +27,23 @@ def test_search_costs_in_a_bounded_number_of_tasks(spark):
     assert found.rdd.getNumPartitions() <= 8 * spark.sparkContext.defaultParallelism < 40 * 5
     assert found.count() == 40 * 5 * 2
     assert E.search_costs(x.filter("set_id < 1"), x.filter("set_id < 1")).count() == 0
+
+
+def test_knn_join_by_blocks(spark, monkeypatch):
+    pick = np.random.default_rng(8)
+    sets = {k: np.round(pick.normal(size=(pick.integers(1, 9), 2)), 1) for k in range(90)}
+    sets[90], sets[91] = sets[3], sets[3]  # equal sets: ties go by id
+    points = spark.createDataFrame([(k, i, *map(float, p)) for k, x in sets.items() for i, p in enumerate(x)], "set_id long, pt_id long, c0 double, c1 double")
+    apart = lambda a, b: np.sqrt(np.square(a[:, None, 0] - b[:, 0]) + np.square(a[:, None, 1] - b[:, 1]))
+    for mode, limit, plain in (("sym", 200_000, 1_000_000), ("from", 300, 1_000_000), ("to", 300, 10)):  # one block, many, and trees
+        monkeypatch.setattr(search, "FIRST", 4)
+        monkeypatch.setattr(search, "PLAIN_PAIRS", plain)
+        h = lambda d: {"from": d.min(1).max(), "to": d.min(0).max(), "sym": max(d.min(1).max(), d.min(0).max())}[mode]  # noqa: E731, B023
+        got = {(r["q_id"], r["rank"]): (r["set_id"], r["dist"]) for r in search.traj_knn_join(points, points, mode, 3, limit=limit).collect()}
+        assert len(got) == 92 * 3
+        for q in sets:
+            want = sorted((h(apart(sets[q], sets[k])), k) for k in sets if k != q)[:3]
+            assert [got[q, n][1] for n in (1, 2, 3)] == [d for d, _ in want] or np.allclose([got[q, n][1] for n in (1, 2, 3)], [d for d, _ in want])
+            if plain > 10:
+                assert [got[q, n][0] for n in (1, 2, 3)] == [k for _, k in want]
+    assert search.traj_knn_join(points.limit(0), points).collect() == []
