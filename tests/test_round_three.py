@@ -3,6 +3,7 @@
 import numpy as np
 
 from setdist import experiments as E
+from setdist.functions import arrays as A
 from setdist.intask import collection, searches
 from setdist.intask.tree import Costs, Tree
 from setdist.plans import search
@@ -47,3 +48,12 @@ def test_knn_join_by_blocks(spark, monkeypatch):
             if plain > 10:
                 assert [got[q, n][0] for n in (1, 2, 3)] == [k for _, k in want]
     assert search.traj_knn_join(points.limit(0), points).collect() == []
+
+
+def test_farthest_equals_all_pairs():
+    pick = np.random.default_rng(9)
+    for n, m, d in ((1, 1, 8), (3000, 2000, 8), (40, 700, 2), (700, 40, 3), (500, 500, 1)):
+        x, y = (np.round(pick.normal(size=(k, d)), 2) for k in (n, m))
+        assert np.isclose(A.farthest(x, y), A.brute(x, y).max(), rtol=1e-12, atol=0)
+        assert np.isclose(A.farthest(x, x), 0)
+        assert np.isclose(searches.directed(x, y, "cut"), searches.directed(x, y, "block"), rtol=1e-12)
