@@ -6,7 +6,9 @@ from setdist import experiments as E
 from setdist.functions import arrays as A
 from setdist.intask import collection, searches
 from setdist.intask.tree import Costs, Tree
+from setdist import queries
 from setdist.plans import search
+from setdist.sources import points as P
 from setdist.sources.trajgen import trajgen
 
 
@@ -57,3 +59,9 @@ def test_farthest_equals_all_pairs():
         assert np.isclose(A.farthest(x, y), A.brute(x, y).max(), rtol=1e-12, atol=0)
         assert np.isclose(A.farthest(x, x), 0)
         assert np.isclose(searches.directed(x, y, "cut"), searches.directed(x, y, "block"), rtol=1e-12)
+
+
+def test_minute_paths_read_events(spark, sf_dir):
+    assert [f.rsplit("/", 1)[1] for f in P.events_by_minute(spark, sf_dir).inputFiles()] == ["events.parquet"]
+    rows = queries._minute_paths(spark, sf_dir, 20).groupBy("set_id").count().collect()
+    assert sorted(r["set_id"] for r in rows) == list(range(60)) and {r["count"] for r in rows} == {20}
