@@ -1,11 +1,16 @@
 """The pipeline's near-duplicate stage against brute force over all pairs."""
 
 import random
+import re
+
+import numpy as np
+from pyspark.sql import functions as F
 
 import corpus_pipeline
 from setdist.llm import shingle_join
 from setdist.llm.common import table
 from setdist.llm.simhash import fingerprint
+from setdist.runtime import Scratch
 from tests.llm.test_documents import roots
 
 
@@ -108,3 +113,48 @@ def test_near_copy_of_many_bits(spark):
     assert len(shingles(a) & shingles(b)) / len(shingles(a) | shingles(b)) >= 0.8
     docs = spark.createDataFrame([(1, a), (2, b)], "doc_id long, text string")
     assert [r["doc_id"] for r in corpus_pipeline.near(spark, docs, "").collect()] == [1]
+
+
+def test_wide_parities_never_rule_a_link_out(spark):
+    """Halved or not, they differ in no more bits than the sets do in hashes, and in nearly as many."""
+    pick = np.random.default_rng(5)
+    rows = []
+    for n, gone, more in [(0, 0, 0), (1, 0, 0), (250, 5, 20), (250, 25, 26), (1000, 90, 100), (1020, 3, 40), (3000, 500, 20), (5000, 0, 5)]:
+        x = np.unique(pick.integers(-(2**63), 2**63 - 1, n))
+        y = np.unique(np.concatenate([x[gone:], pick.integers(-(2**63), 2**63 - 1, more)]))
+        rows.append((len(np.setxor1d(x, y)), shingle_join._wide(x).tolist(), shingle_join._wide(y).tolist()))
+    assert any(len(a) != len(b) for _, a, b in rows)
+    for left, right in (("a", "b"), ("b", "a")):
+        got = spark.createDataFrame(rows, "d int, a array<long>, b array<long>").select("d", shingle_join._differ(F.col(left), F.col(right)).alias("n")).collect()
+        assert all(0.6 * r["d"] <= r["n"] <= r["d"] for r in got)
+
+
+def test_long_texts_that_share_a_passage_need_no_sets(spark, monkeypatch):
+    """And what tasks get of a crowded bucket's members does not grow with their texts."""
+    from setdist.llm import components
+
+    monkeypatch.setattr(components, "CROWD", 3)
+    passage, seen, made, put = " ".join(words(3, 300)), [], [], Scratch.put
+
+    def spied(self, df, tag, *rest):
+        out = put(self, df, tag, *rest)
+        made.append(out.count() if re.fullmatch(r"sets\d+", tag) else 0)
+        return out
+
+    true = shingle_join._tiled
+
+    def tiled(num, den):
+        run = true(num, den)
+
+        def watched(rows):
+            assert rows.nbytes <= 200 * len(rows)
+            return run(rows)
+
+        return watched
+
+    monkeypatch.setattr(Scratch, "put", spied)
+    monkeypatch.setattr(shingle_join, "_tiled", tiled)
+    rows = [(k, f"{' '.join(words(100 + k, 2200))} {passage}") for k in range(24)]
+    monkeypatch.setattr(shingle_join, "_frequent", lambda *_: (seen.append(1), (np.empty(0, np.int64), np.empty(0, np.int64)))[1])
+    got = corpus_pipeline.near(spark, spark.createDataFrame(rows, "doc_id long, text string"), "").collect()
+    assert seen and len(got) == 24 and sum(made) == 0
