@@ -4,7 +4,7 @@ from __future__ import annotations
 
 import re
 import zlib
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from struct import pack
 
 import numpy as np
@@ -35,11 +35,32 @@ _LETTERS = re.compile(rb"(?:[a-z]|\xc3[\x80-\x96\x98-\xb6\xb8-\xbf])+")
 _workers: dict[str, WordEncoder] = {}
 
 
+class _Remembered(dict):
+    """Ids by piece. One that is missing is encoded when it is asked for, and kept while there is room; past that it is
+    kept in `passing`, which the encoder empties after each batch."""
+
+    def __init__(self, encode: Callable[[bytes], bytes]):
+        self.encode, self.held, self.passing = encode, 0, {}
+
+    def __missing__(self, piece: bytes) -> bytes:
+        if (ids := self.passing.get(piece)) is None:
+            self.keep(piece, ids := self.encode(piece))
+        return ids
+
+    def keep(self, piece: bytes, ids: bytes) -> None:
+        if (more := len(piece) + len(ids) + _OVERHEAD) + self.held <= REMEMBERED:
+            self[piece] = ids
+            self.held += more
+        else:
+            self.passing[piece] = ids
+
+
 class WordEncoder:
     """Ids of whole texts by a tokenizers file whose model drops white space and never joins letters
     with anything else, so that a text's ids are those of its pieces in a row. Pieces that were seen
-    are remembered; the others are encoded by the library many at a time and told apart after. The
-    file's added tokens are found first, in the text as it is, as the library does; each is its id.
+    are remembered. Others are encoded when they first come, but those of texts of other signs many
+    at a time, and told apart after. The file's added tokens are found first, in the text as it is,
+    as the library does; each is its id.
 
     Of texts of ASCII and Latin-1 letters the pieces are runs of letters, in lower case, and runs of
     other signs; of all other texts, and those with apostrophes, what stands between ASCII white
@@ -56,8 +77,7 @@ class WordEncoder:
             raise ValueError("added tokens must be found in the text as it is")
         self.added = {t.content.encode("utf-8"): pack("<H", i) for i, t in added.items()}
         self.marks = re.compile(b"(" + b"|".join(re.escape(x) for x in sorted(self.added, key=len, reverse=True)) + b")") if added else None
-        self.known: dict[bytes, bytes] = {}
-        self.held = 0
+        self.known, self.merge = _Remembered(self.one), self.tokenizer.model.tokenize
 
     def pieces(self, text: bytes) -> list[bytes]:
         if self.marks and (parts := self.marks.split(text))[1:]:
@@ -70,7 +90,7 @@ class WordEncoder:
 
     def fresh(self, pieces: list[bytes]) -> dict[bytes, bytes]:
         """A run of letters is one word of the model; the library's whole chain tells the others."""
-        out, rest, merge = {}, [], self.tokenizer.model.tokenize
+        out, rest, merge = {}, [], self.merge
         for p in pieces:
             if p in self.added:
                 out[p] = self.added[p]
@@ -83,6 +103,12 @@ class WordEncoder:
             out |= self._by_offsets(rest[k : k + 2000])
         return out
 
+    def one(self, piece: bytes) -> bytes:
+        if piece.isalpha() and piece.islower() and piece not in self.added:
+            ids = [t.id for t in self.merge(piece.decode("ascii"))]
+            return pack(f"<{len(ids)}H", *ids)
+        return self.fresh([piece])[piece]
+
     def _by_offsets(self, pieces: list[bytes]) -> dict[bytes, bytes]:
         texts = [w.decode("utf-8") for w in pieces]
         starts = np.cumsum([0, *(len(x) + 1 for x in texts)])
@@ -92,17 +118,14 @@ class WordEncoder:
         return {w: ids[a:b].tobytes() for w, a, b in zip(pieces, cuts, cuts[1:], strict=False)}
 
     def batch(self, texts: list[bytes]) -> Iterator[bytes]:
-        split = [self.pieces(text) for text in texts]
-        here, new = self.known, set().union(*split).difference(self.known)
-        if new:
-            fresh = self.fresh(sorted(new))
-            if (more := sum(len(p) + len(ids) + _OVERHEAD for p, ids in fresh.items())) + self.held <= REMEMBERED:
-                self.known.update(fresh)
-                self.held += more
-            else:
-                here = {w: self.known[w] if w in self.known else fresh[w] for w in set().union(*split)}
+        split, known = [self.pieces(text) for text in texts], self.known
+        odd = [words for text, words in zip(texts, split, strict=True) if text.translate(None, _PLAIN)]
+        if odd and (new := set().union(*odd).difference(known)):
+            for piece, ids in self.fresh(sorted(new)).items():
+                known.keep(piece, ids)
         for words in split:
-            yield b"".join(map(here.__getitem__, words))
+            yield b"".join(map(known.__getitem__, words))
+        known.passing.clear()
 
 
 def _encoder(path: str) -> WordEncoder:

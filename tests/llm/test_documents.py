@@ -107,6 +107,28 @@ def test_token_files_hold_what_the_library_says(spark, sf_dir, tmp_path):
     assert read_tokens(spark, f"file://{tmp_path}/e").collect() == []
 
 
+@pytest.mark.parametrize("room", [64 << 20, 3000])
+def test_pieces_are_encoded_once_and_looked_up_without_a_pass_before(spark, sf_dir, monkeypatch, room):
+    from setdist import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    from setdist.llm import token_output
+
+    monkeypatch.setattr(token_output, "REMEMBERED", room)
+    path = _tokenizer_assets.path("word_bpe_49k.json")
+    library, encoder, asked = Tokenizer.from_file(path), token_output.WordEncoder(path), []
+    one = encoder.known.encode
+    encoder.known.encode = lambda p: (asked.append(p), one(p))[1]
+    texts = [t or "" for _, t in ODD + documents(spark, sf_dir)][:150]
+    for k in range(0, len(texts), 40):
+        part, before = texts[k : k + 40], len(asked)
+        got = [np.frombuffer(x, "<u2").tolist() for x in encoder.batch([t.encode() for t in part])]
+        assert got == [library.encode(t, add_special_tokens=False).ids for t in part]
+        assert len(set(asked[before:])) == len(asked[before:]) and not encoder.known.passing
+        assert encoder.known.held <= room
+    assert asked
+
+
 def test_byte_bpe(spark, sf_dir, monkeypatch):
     from setdist import _tokenizer_assets
 
