@@ -58,7 +58,8 @@ def bucket_links(members: DataFrame, probes: DataFrame | None, verify: Callable[
     are left to meet. At last the rest does: a join names the other components of a bucket, and a second one their
     members, so rows that belong together cost a row each. `members` and `probes` may have a column `x`, on
     which `fits` rules pairs out after the first step. Rows may repeat. Where buckets with many components would
-    still make too many pairs, `crowd` turns those buckets' members (k, a, x, other: the component) into pairs."""
+    still make too many pairs, `crowd` turns those buckets' members (k, a, x, other: the component) into links, which
+    are not verified again."""
     own, rest = probes is None, ["x"] if fits else []
     probes = members.withColumnRenamed("a", "b") if own else probes
     spans = members.groupBy("k").agg(F.min("a").alias("lo"), F.max("a").alias("hi"))
@@ -86,13 +87,12 @@ def bucket_links(members: DataFrame, probes: DataFrame | None, verify: Callable[
         edges = scratch.put(edges.unionByName(verify(ordered(meet))), f"{tag}edges{k}")
         for name in (f"{tag}left{k}", f"{tag}right{k}", f"{tag}sides{k}", f"{tag}edges{k - 1}"):
             scratch.drop(name)
-    pairs = None
     if crowd:
         many = sides.groupBy("k").count().filter(F.col("count") > CROWD).select("k")
-        pairs = crowd(scratch.put(left.join(many, "k", "left_semi").distinct(), f"{tag}crowd"))
+        crowded = scratch.put(left.join(many, "k", "left_semi").distinct(), f"{tag}crowd")
         right, left = right.join(many, "k", "left_anti"), left.join(many, "k", "left_anti")
+        edges = edges if crowded.isEmpty() else edges.unionByName(crowd(crowded))
     apart = right.join(sides, "k").filter(F.col("other") > F.col("own") if own else F.col("other") != F.col("own"))
     meet = apart.withColumnRenamed("x", "y").join(left, ["k", "other"])
     meet = (meet.filter(fits(F.col("x"), F.col("y"))) if fits else meet).select("a", "b")
-    meet = ordered(meet if pairs is None else meet.unionByName(pairs))
-    return scratch.put(edges.unionByName(verify(meet)), f"{tag}edges")
+    return scratch.put(edges.unionByName(verify(ordered(meet))), f"{tag}edges")

@@ -4,6 +4,7 @@ import random
 import re
 
 import numpy as np
+import xxhash
 from pyspark.sql import functions as F
 
 import corpus_pipeline
@@ -158,3 +159,34 @@ def test_long_texts_that_share_a_passage_need_no_sets(spark, monkeypatch):
     monkeypatch.setattr(shingle_join, "_frequent", lambda *_: (seen.append(1), (np.empty(0, np.int64), np.empty(0, np.int64)))[1])
     got = corpus_pipeline.near(spark, spark.createDataFrame(rows, "doc_id long, text string"), "").collect()
     assert seen and len(got) == 24 and sum(made) == 0
+
+
+def test_a_crowded_bucket_gives_links_not_pairs(spark, monkeypatch):
+    """Of a group with most pairs linked its tasks give fewer links than members, all true, with the components of all."""
+    base, pick, rows = words(21, 200), random.Random(7), []
+    for k in range(240):
+        one = list(base)
+        for j in pick.sample(range(200), 2):
+            one[j] = f"v{k}_{j}"
+        rows.append((k, one))
+    seen, sets = [], [shingle_join.shingles(" ".join(t).encode()) for _, t in rows]
+
+    def spied(members, probes, verify, scratch, tag, fits, more, crowd):
+        inside = members.select("k", "a", "x").distinct().withColumn("other", F.col("a"))
+        out = crowd(inside)
+        most = inside.groupBy("k").count().filter("count > 1").agg(F.sum(F.col("count") - 1)).first()[0]
+        seen.append((out.collect(), out.count(), most))
+        return out
+
+    monkeypatch.setattr(shingle_join, "bucket_links", spied)
+    docs = spark.createDataFrame([(k, " ".join(t)) for k, t in rows], "doc_id long, text string")
+    near = shingle_join.similar(docs).collect()
+    place = {np.array(xxhash.xxh3_64_intdigest(s.tobytes()), np.uint64).view(np.int64).item(): k for k, s in enumerate(sets)}
+    alike = lambda a, b: 9 * len(np.intersect1d(sets[a], sets[b])) >= 4 * (len(sets[a]) + len(sets[b]))
+    links = [(a, b) for a in range(240) for b in range(a) if alike(a, b)]
+    found, n, most = seen[0]
+    got = [(place[r["a"]], place[r["b"]]) for r in found]
+    assert all(alike(*p) for p in got) and n == len(set(got)) <= most
+    assert roots(range(240), got) == roots(range(240), links)
+    assert n < len(links) / 4
+    assert {r["doc_id"]: r["component_id"] for r in near} == roots(range(240), links)
