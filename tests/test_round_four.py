@@ -3,7 +3,10 @@
 import numpy as np
 from pyspark.sql import functions as F
 
+from setdist import experiments as E
 from setdist import queries
+from setdist.intask import collection, searches
+from setdist.intask.tree import Costs, Tree
 from setdist.sources import points as P
 
 
@@ -14,3 +17,35 @@ def test_search_costs_of_days_reads_all_of_them(spark, sf_dir, monkeypatch):
     (_, x), days = given[0], P.events_by_day(spark, sf_dir)
     assert x.count() == days.count() == P.table(spark, sf_dir, "events").count()
     assert days.groupBy("set_id").count().filter(F.col("count") < 4).count() > 0
+
+
+def _counts(c):
+    return {k: v for k, v in c.row().items() if k != "millis"}
+
+
+def test_sets_compared_together_cost_what_they_cost_alone():
+    pick = np.random.default_rng(11)
+    for d in (1, 2, 3):
+        q, *ys = (Tree(np.round(pick.normal(size=(k, d)), 1), 6) for k in (7, 1, 4, 4, 4, 60, 60, 400))
+        for mode in collection.MODES:
+            for y, found in zip(ys, collection.distances_to(q, ys, mode, searches.METHODS), strict=True):
+                for method, (dist, c) in found.items():
+                    own = Costs()
+                    assert dist == collection.distance(q, y, mode, method, own) and _counts(c) == _counts(own) and c.millis > 0
+
+
+def test_search_costs_equal_each_method_by_itself(spark):
+    pick = np.random.default_rng(12)
+    sets = {k: np.round(pick.normal(size=(pick.integers(1, 8), 2)), 1) for k in range(120)}
+    points = spark.createDataFrame([(k, i, *map(float, p)) for k, x in sets.items() for i, p in enumerate(x)], "set_id long, pt_id long, c0 double, c1 double")
+    many = E.search_costs(points.filter("set_id < 9"), points, ks=(1, 5, 20)).collect()
+    few = E.search_costs(points.filter("set_id < 2"), points, ks=(1, 5, 20)).collect()
+    show = lambda rows: {(r["query"], r["method"], r["k"]): tuple(v for k, v in r.asDict().items() if k != "millis") for r in rows}
+    assert len(show(many)) == 9 * 5 * 3 and len(show(few)) == 2 * 5 * 3 and show(few).items() <= show(many).items()
+    assert {f"{r['query']}": r["total"] for r in many} == {str(k): 119 for k in range(9)}
+    for query in (0, 8):
+        for method in searches.METHODS:
+            c, rest = Costs(), {k: x for k, x in sets.items() if k != query}
+            for n, (_, dist) in enumerate(collection.browse(sets[query], rest, "sym", method, c=c, fanout=6), 1):
+                if n in (1, 5, 20):
+                    assert show(many)[query, method, n] == (query, method, n, c.evaluated, 119, dist, *list(_counts(c).values()))
