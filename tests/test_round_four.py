@@ -5,8 +5,10 @@ from pyspark.sql import functions as F
 
 from setdist import experiments as E
 from setdist import queries
+from setdist.functions import arrays as A
 from setdist.intask import collection, searches
 from setdist.intask.tree import Costs, Tree
+from setdist.plans import auto
 from setdist.sources import points as P
 
 
@@ -49,3 +51,24 @@ def test_search_costs_equal_each_method_by_itself(spark):
             for n, (_, dist) in enumerate(collection.browse(sets[query], rest, "sym", method, c=c, fanout=6), 1):
                 if n in (1, 5, 20):
                     assert show(many)[query, method, n] == (query, method, n, c.evaluated, 119, dist, *list(_counts(c).values()))
+
+
+def test_whole_rows_of_distances_equal_brute_force(spark, monkeypatch):
+    pick = np.random.default_rng(13)
+    for scale, shift in ((1.0, 0.0), (1e-6, 3.0), (1e5, -1e7)):
+        sets = {k: np.round(pick.normal(size=(pick.integers(1, 40), 2)), 1) * scale + shift for k in range(0, 60, 2)}
+        sets[1], sets[3] = np.full((3, 2), shift), sets[4]  # equal points, and a set twice
+        points = spark.createDataFrame([(k, i, *map(float, p)) for k, x in sets.items() for i, p in enumerate(x)], "set_id long, pt_id long, c0 double, c1 double")
+        ids, rows = sorted(sets), pairwise_rows(auto.every_row(points, sorted(sets)))
+        assert rows.keys() == sets.keys()
+        for a in ids:
+            for b, h in zip(ids, rows[a], strict=True):
+                assert h is None if a == b else np.isclose(h, np.sqrt(A.brute(sets[a], sets[b]).max()), rtol=1e-12, atol=0)
+    monkeypatch.setattr(auto, "MAX_ROWS_POINTS", 10)
+    other = pairwise_rows(auto.every_row(points, ids))
+    assert all(np.allclose([h or 0 for h in other[a]], [h or 0 for h in rows[a]]) and other[a].index(None) == ids.index(a) for a in ids)
+    assert auto.every_row(points.limit(0), []).collect() == []
+
+
+def pairwise_rows(rows):
+    return {r["x_set"]: r["hs"] for r in rows.collect()}
