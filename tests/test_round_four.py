@@ -8,8 +8,10 @@ from setdist import queries
 from setdist.functions import arrays as A
 from setdist.intask import collection, searches
 from setdist.intask.tree import Costs, Tree
+from setdist.operators import basic
 from setdist.plans import auto
 from setdist.sources import points as P
+from setdist.sources.trajgen import along
 
 
 def test_search_costs_of_days_reads_all_of_them(spark, sf_dir, monkeypatch):
@@ -72,3 +74,34 @@ def test_whole_rows_of_distances_equal_brute_force(spark, monkeypatch):
 
 def pairwise_rows(rows):
     return {r["x_set"]: r["hs"] for r in rows.collect()}
+
+
+def test_listed_pairs_are_the_first_of_all(spark):
+    mixed = lambda a, b: int(np.fmod(a * 7919 + b * 104729, 1009))
+    for ids in (range(70), range(0, 5000, 97), [3, 3 + 1009, 3 + 2018, 10**9], [-5, -1, 0, 4], [1]):
+        points = spark.createDataFrame([(k, i) for k in ids for i in range(2)], "set_id long, pt_id long")
+        want = sorted((mixed(a, b), a, b) for a in ids for b in ids if a != b)
+        for count in (1, 12, 200, 10_000):
+            got = [(r["x_set"], r["y_set"]) for r in basic.listed_pairs(points, count).collect()]
+            assert sorted(got) == sorted((a, b) for _, a, b in want[:count])
+    many = spark.range(0, 90_000).select(F.col("id").alias("set_id"))  # all pairs would be 8.1 billion
+    assert [(r["x_set"], r["y_set"]) for r in basic.listed_pairs(many, 3).orderBy("x_set", "y_set").collect()] == [(0, 1009), (0, 2018), (0, 3027)]
+
+
+def test_paths_along_sets_that_cross_batches(spark):
+    pick = np.random.default_rng(14)
+    sets = {f"s{k}": np.round(pick.normal(size=(pick.integers(1, 30), 2)), 1) for k in range(90)}
+    points = spark.createDataFrame([(k, i, *map(float, p)) for k, x in sets.items() for i, p in enumerate(x)], "set_id string, pt_id long, c0 double, c1 double")
+    before = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", "7")
+    try:
+        rows = along(points, 9).collect()
+    finally:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", before)
+    assert len(rows) == 90 * 9 and along(points.limit(0), 9).collect() == []
+    got = {(r["set_id"], r["pt_id"]): (r["c0"], r["c1"]) for r in rows}
+    for k, x in sets.items():
+        x = x[np.lexsort((np.arange(len(x)), x[:, 0]))]
+        so_far = np.r_[0.0, np.cumsum(np.linalg.norm(np.diff(x, axis=0), axis=1))]
+        at = np.linspace(0, so_far[-1], 9)
+        assert np.allclose([got[k, i] for i in range(9)], np.stack([np.interp(at, so_far, x[:, i]) for i in (0, 1)], 1))
