@@ -9,7 +9,7 @@ from setdist.functions import arrays as A
 from setdist.intask import collection, searches
 from setdist.intask.tree import Costs, Tree
 from setdist.operators import basic
-from setdist.plans import auto
+from setdist.plans import auto, frontier
 from setdist.sources import points as P
 from setdist.sources.trajgen import along
 
@@ -105,3 +105,16 @@ def test_paths_along_sets_that_cross_batches(spark):
         so_far = np.r_[0.0, np.cumsum(np.linalg.norm(np.diff(x, axis=0), axis=1))]
         at = np.linspace(0, so_far[-1], 9)
         assert np.allclose([got[k, i] for i in range(9)], np.stack([np.interp(at, so_far, x[:, i]) for i in (0, 1)], 1))
+
+
+def test_few_cells_left_give_what_many_do(spark, monkeypatch):
+    pick = np.random.default_rng(15)
+    rows = [(k, i, *map(float, p)) for k in (1, 2) for i, p in enumerate(np.round(pick.normal(size=(1500, 2)) + k, 2))]
+    points = spark.createDataFrame(rows, "set_id long, pt_id long, c0 double, c1 double")
+    pairs = spark.createDataFrame([(1, 2)], "x_set long, y_set long")
+    got = []
+    for most in (frontier.FEW_CELLS, -1):
+        monkeypatch.setattr(frontier, "FEW_CELLS", most)
+        got.append(frontier.directed_pairs(points, pairs).collect())
+    x, y = (np.array([r[2:] for r in rows if r[0] == k]) for k in (1, 2))
+    assert got[0] == got[1] and np.isclose(got[0][0]["h"], np.sqrt(A.brute(x, y).max()))
